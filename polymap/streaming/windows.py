@@ -1,0 +1,49 @@
+"""Windowed answers over a stream of events.
+
+For a query on one streaming relation each row decides its mask by itself. Windows keep masks, not
+probabilities, so new probabilities re-weight old windows without replaying the stream.
+"""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+# Which attribute of an event a target attribute stands for: three readings and their masses.
+READINGS = {0: ("event_type", "0.5"), 1: ("day", "0.3"), 2: ("user", "0.2")}
+
+
+def masked(events: DataFrame) -> DataFrame:
+    """Each event as (ts, label, mask) alternatives: the label under each reading, with the bits of the readings."""
+    label = {"event_type": F.col("event_type"), "day": F.date_format("ts", "EEEE"), "user": F.concat(F.lit("user"), (F.col("user_id") % 5).cast("string"))}
+    options: list[Column] = [F.struct(label[name].alias("label"), F.lit(1 << k).cast("long").alias("mask")) for k, (name, _) in READINGS.items()]
+    return events.select("ts", F.inline(F.array(*options)))
+
+
+def windowed(events: DataFrame, width: str = "7 days", late: str = "1 day") -> DataFrame:
+    """(window_start, label, mask, n) by tumbling windows; a watermark closes them on a stream."""
+    timed = masked(events).withWatermark("ts", late)
+    return timed.groupBy(F.window("ts", width).alias("w"), "label").agg(F.bit_or("mask").alias("mask"), F.count("*").alias("n")).select(F.col("w.start").alias("window_start"), "label", "mask", "n")
+
+
+def weighed(windows: DataFrame, masses: dict[int, str] | None = None) -> DataFrame:
+    """Probability of each label in each window."""
+    from ..functions.metrics import mass
+
+    masses = masses or {k: p for k, (_, p) in READINGS.items()}
+    return windows.select("window_start", "label", "n", F.round(mass("mask", masses).cast("double"), 9).alias("probability"))
+
+
+def replayed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Run the stream over the events file to its end, and weigh the windows that it kept."""
+    folder = tempfile.mkdtemp() if not spark.conf.get("spark.checkpoint.dir", None) else spark.conf.get("spark.checkpoint.dir").rstrip("/")
+    run = f"{folder}/stream-{uuid.uuid4().hex}"
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
+    events = spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parquet*")
+    name = f"windows_{uuid.uuid4().hex}"
+    query = windowed(events).writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", run).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return weighed(spark.table(name))
