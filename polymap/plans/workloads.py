@@ -35,7 +35,7 @@ def w6() -> Query:
 
 
 def w7() -> Query:
-    return target().scan("PO").scan("Item").where("PO.order_num", "=", 1).where("PO.deliver_to", "in", NAMES).where("PO.deliver_area", "in", AREAS).select("Item.item_num", "Item.unit_price")
+    return target().scan("PO").scan("Item").where("Item.order_num", "=", 1).where("PO.deliver_to", "in", NAMES).where("PO.deliver_area", "in", AREAS).select("Item.item_num", "PO.deliver_to")
 
 
 def w8() -> Query:

@@ -136,7 +136,7 @@ def loss_of_best(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def ranked_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _answer(spark, sf_dir, "w7").numbered().select("item_num", "unit_price", F.col("dense_rank").cast("int"), F.col("rank").cast("long"), F.round(F.col("probability").cast("double"), 9).alias("probability"))
+    return _answer(spark, sf_dir, "w7").numbered().select("item_num", "deliver_to", F.col("dense_rank").cast("int"), F.col("rank").cast("long"), F.round(F.col("probability").cast("double"), 9).alias("probability"))
 
 
 def stream_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -186,6 +186,6 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
     add("source_ops_by_strategy", source_ops_by_strategy)
     add("expected_count_w5", expected_count, f"SELECT round(sum(value * probability), 6) AS expected, round(sum(value * value * probability) - sum(value * probability) * sum(value * probability), 6) AS variance FROM ({_oracle('w5', H)})")
     add("loss_of_best_w7", loss_of_best)
-    add("ranked_answers_w7", ranked_answers, f"SELECT item_num, unit_price, CAST(dense_rank() OVER (ORDER BY probability DESC) AS INTEGER) AS dense_rank, rank() OVER (ORDER BY probability DESC) AS rank, probability FROM ({_oracle('w7', H)})")
-    add("threshold_w7", lambda spark, sf_dir: evaluate(WORKLOADS["w7"][0](), SCHEMAS["B"], mapping_set("B", H), Catalog(spark, sf_dir), "mask").df.where("probability >= 0.2").select("item_num", "unit_price", F.round(F.col("probability").cast("double"), 9).alias("probability")), f"SELECT * FROM ({_oracle('w7', H)}) WHERE probability >= 0.2")
+    add("ranked_answers_w7", ranked_answers, f"SELECT item_num, deliver_to, CAST(dense_rank() OVER (ORDER BY probability DESC) AS INTEGER) AS dense_rank, rank() OVER (ORDER BY probability DESC) AS rank, probability FROM ({_oracle('w7', H)})")
+    add("threshold_w7", lambda spark, sf_dir: evaluate(WORKLOADS["w7"][0](), SCHEMAS["B"], mapping_set("B", H), Catalog(spark, sf_dir), "mask").df.where("probability >= 0.2").select("item_num", "deliver_to", F.round(F.col("probability").cast("double"), 9).alias("probability")), f"SELECT * FROM ({_oracle('w7', H)}) WHERE probability >= 0.2")
     return queries, sql
