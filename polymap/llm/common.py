@@ -64,7 +64,7 @@ def map_texts(df: DataFrame, columns: list[str], work: Callable[[list], list[tup
     return df.select(*columns).mapInArrow(run, schema)
 
 
-PIECE_BYTES = 4 << 20
+PIECE_BYTES = 2 << 20
 
 
 def map_arrow(df: DataFrame, columns: list[str], work: Callable[[pa.RecordBatch], list], schema: str, text: str = "text") -> DataFrame:

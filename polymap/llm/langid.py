@@ -28,7 +28,7 @@ WORD_START = "▁"
 LONGEST_PIECE = 8  # code points; longer pieces of the vocabulary are left out
 LONGEST_RUN = 64  # a longer unbroken run is cut at multiples of this, and pieces do not cross the cuts
 UNKNOWN = 1e-7  # probability of a code point that is no piece, in every language
-CACHE_WORDS = 600_000
+CACHE_WORDS = 200_000
 UNKNOWN_LANGUAGE = "und"
 
 
