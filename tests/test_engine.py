@@ -67,7 +67,7 @@ def test_mapping_sets():
     for schema in "ABC":
         check(mapping_set(schema, 100))
     first = mapping_set("A", 5)
-    assert [str(m.probability)[:8] for m in first] == ["0.200117", "0.200019", "0.200019", "0.199922", "0.199922"]
+    assert [round(float(m.probability), 6) for m in first] == [0.200117, 0.200019, 0.200019, 0.199922, 0.199922]
     ms = mapping_set("A", 100)
     pairs = [overlap(a, b) for i, a in enumerate(ms) for b in ms[i + 1 :]]
     assert sum(pairs) / len(pairs) == pytest.approx(0.70, abs=0.01)
