@@ -1,5 +1,6 @@
 """Operators against brute force on small tables with nulls, empty and long texts, ties and repeated rows."""
 
+import functools
 import hashlib
 import re
 import zlib
@@ -146,6 +147,7 @@ def test_forward_sums_all_segmentations():
     p = dict(zip(pieces, (0.3, 0.2, 0.1, 0.15, 0.05, 0.2), strict=True))
     table = langid._with_specials(pa.array(list(p.values())).to_numpy()[:, None])
 
+    @functools.cache
     def total(w):
         return 1.0 if not w else sum(p[w[:n]] * total(w[n:]) for n in range(1, len(w) + 1) if w[:n] in p)
 
