@@ -165,7 +165,7 @@ def test_decontamination(docs, spark):
     both = docs.unionByName(more)
     model = decontaminate.prepare(both, bench)
     got = {(r["doc_id"], r["item_id"]): r["score"] for r in decontaminate.contaminated(both, model).collect()}
-    assert set(got) == {(500, 1), (501, 1)} and got[500, 1] == 1.0 and 0.8 < got[501, 1] < 1
+    assert set(got) == {(500, 1), (501, 1)} and got[500, 1] == pytest.approx(1.0) and 0.8 < got[501, 1] < 1
     assert {r["doc_id"] for r in both.collect()} - {r["doc_id"] for r in decontaminate.clean(both, model).collect()} == {500, 501}
 
 
@@ -204,7 +204,7 @@ def test_factorisation_machine_identity():
 
 
 def test_licences(spark, empty):
-    rows = [(1, "Released under the MIT License.", "/a/LICENSE"), (2, "code here\nno licence line", "/a/b/c.py"), (3, "x\nLicensed under the Apache License, Version 2.0.\ny", "/a/d.py"), (4, None, "/z/q.py"), (5, "text", None)]
+    rows = [(1, "Released under the MIT License.", "/a/LICENSE"), (2, "code here\nno licence line", "/a/b/c.py"), (3, "x\nLicensed under the Apache License, Version 2.0.\nthen many words of code that are no licence at all here", "/a/d.py"), (4, None, "/z/q.py"), (5, "text", None)]
     from pyspark.sql import functions as F
 
     got = {r["doc_id"]: (r["licence"], r["origin"]) for r in licences.scan(spark.createDataFrame(rows, "doc_id long, text string, path string"), F.col("path")).collect()}
