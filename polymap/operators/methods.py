@@ -40,7 +40,7 @@ def operators_of(sq: SourceQuery) -> int:
     """Source operators of one query run by itself: selections, products and joins, projection, aggregate."""
     if sq.open:
         return 0
-    return len(sq.selects) + len(sq.joins) + max(0, len(sq.covers) - 1) + (sq.outputs is not None and len(sq.outputs) > 0) + (sq.aggregate is not None)
+    return len(sq.selects) + len(sq.joins) + max(0, len(sq.covers) - 1) + bool(sq.outputs and not (sq.aggregate and len(sq.outputs) == 1)) + (sq.aggregate is not None)
 
 
 def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str = "operator_sharing", *, strategy: str = "sef", weight: str = "reps", how: str = "trie", scope: str = "alias", cover_join: str = "product", unmatched: str = "empty", duplicates: str = "merge", factor: bool = True, null_answer: bool = False, probe: bool = True, hold: str = "never", submit: str = "union", seed: int = 0, budget_s: float = 60.0, inner: str = "per_mapping", k: int = 10, bounds: str = "tight", ties: str = "ordered", visit: str = "depth", refine: bool = False) -> Answer:

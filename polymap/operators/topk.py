@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from decimal import Decimal
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.trace import Trace, frames_of
@@ -48,7 +49,8 @@ def bounded(trace: Trace, k: int, visit: str = "depth", bounds: str = "tight", t
         branches += batch
         if not branches:
             continue
-        previous, held = held, combine(branches).persist()
+        # What is held already carries its mass, so that each leaf is run once.
+        previous, held = held, combine(batch).persist() if held is None else _absorbed(held, batch)
         names = [c for c in held.columns if c != "probability"]
         order = [F.desc("probability"), *(F.asc_nulls_first(c) for c in names)]
         first = [r["probability"] for r in held.orderBy(*order).limit(k).select("probability").collect()]
@@ -58,7 +60,7 @@ def bounded(trace: Trace, k: int, visit: str = "depth", bounds: str = "tight", t
         passing = could >= F.lit(str(threshold)).cast(MASS) if ties == "ordered" else could > F.lit(str(threshold)).cast(MASS)
         rivals = max(0, held.where(passing).count() - len(first)) if len(first) >= k else 0
         trace.stats.log.append((visited, seen, threshold, unseen, rivals))
-        if previous is not None:
+        if previous is not None and previous is not held:
             previous.unpersist()
         done = unseen == 0 or (len(first) >= k and (unseen < threshold if ties == "ordered" else unseen <= threshold) and not rivals)
         winners = held.orderBy(*order).limit(k)
@@ -78,6 +80,13 @@ def bounded(trace: Trace, k: int, visit: str = "depth", bounds: str = "tight", t
     return Answer(winners, trace.stats, branches)
 
 
+def _absorbed(held: DataFrame, batch: list) -> DataFrame:
+    if not batch:
+        return held
+    rows = held.unionByName(combine(batch), allowMissingColumns=True)
+    return rows.groupBy(*(c for c in rows.columns if c != "probability")).agg(F.sum("probability").cast(MASS).alias("probability")).persist()
+
+
 def history(leaves: list[tuple[Decimal, set]], k: int, ties: str = "any") -> list[tuple]:
     """The run on given leaves: (unseen bound, threshold, {tuple: (lower, upper)}) after each, until it stops."""
     held: dict = {}
