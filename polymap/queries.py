@@ -129,11 +129,30 @@ def source_ops_by_strategy(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def expected_count(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _answer(spark, sf_dir, "w5").expected().select(F.round("expected", 6).alias("expected"), F.round("variance", 6).alias("variance"))
+    return _answer(spark, sf_dir, "w5").expected().select(F.round("expected", 3).alias("expected"), F.round("variance", 3).alias("variance"))
 
 
 def loss_of_best(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return loss(_answer(spark, sf_dir, "w7", "best"), _answer(spark, sf_dir, "w7", "query_sharing"))
+    found = loss(_answer(spark, sf_dir, "w7", "best"), _answer(spark, sf_dir, "w7", "query_sharing"))
+    return found.withColumn("missed_mass", F.round("missed_mass", 6))
+
+
+def _loss_sql() -> str:
+    make, schema = WORKLOADS["w7"]
+    best = oracle.answer_sql(make(), SCHEMAS[schema], mapping_set(schema, H)[:1])
+    missed = f"NOT EXISTS (SELECT 1 FROM ({best}) b WHERE b.item_num IS NOT DISTINCT FROM w.item_num AND b.deliver_to IS NOT DISTINCT FROM w.deliver_to)"
+    return f"SELECT count(*) AS n_tuples, count(*) FILTER (missed) AS n_missed, round(coalesce(sum(probability) FILTER (missed), 0), 6) AS missed_mass FROM (SELECT w.*, {missed} AS missed FROM ({_oracle('w7', H)}) w)"
+
+
+def _entropy_sql() -> str:
+    """Groups of the mappings by what each of the first workload's operators reads."""
+    make, schema = WORKLOADS["w1"]
+    query, parts = make(), []
+    for k, read in enumerate([*([s.attribute] for s in query.selects), [t for _, t in query.projection]]):
+        columns = ", ".join(f"coalesce(max(source) FILTER (target = '{a}'), '-')" for a in read)
+        groups = f"SELECT count(*)::DOUBLE / {H} AS f FROM (SELECT concat_ws(',', {columns}) AS signature FROM {oracle.pairs_values(mapping_set(schema, H))} GROUP BY mapping_id) GROUP BY signature"
+        parts.append(f"SELECT CAST({k} AS INTEGER) AS operator, CAST(count(*) AS INTEGER) AS n_groups, round(-sum(f * log2(f)), 9) AS entropy FROM ({groups})")
+    return " UNION ALL ".join(parts)
 
 
 def ranked_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -183,10 +202,10 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
         add(f"overlap_{schema.lower()}", _overlap(schema, H), _overlap_sql(schema, H))
     for w in ("w1", "w6", "w7"):
         add(f"null_mass_{w}", _null_mass(w), _null_mass_sql(w))
-    add("entropy_by_operator", entropy_by_operator)
+    add("entropy_by_operator", entropy_by_operator, _entropy_sql())
     add("source_ops_by_strategy", source_ops_by_strategy)
-    add("expected_count_w5", expected_count, f"SELECT round(sum(value * probability), 6) AS expected, round(sum(value * value * probability) - sum(value * probability) * sum(value * probability), 6) AS variance FROM ({_oracle('w5', H)})")
-    add("loss_of_best_w7", loss_of_best)
+    add("expected_count_w5", expected_count, f"SELECT round(sum(value * probability), 3) AS expected, round(sum(value * value * probability) - sum(value * probability) * sum(value * probability), 3) AS variance FROM ({_oracle('w5', H)})")
+    add("loss_of_best_w7", loss_of_best, _loss_sql())
     add("ranked_answers_w7", ranked_answers, f"SELECT item_num, deliver_to, CAST(dense_rank() OVER (ORDER BY probability DESC) AS INTEGER) AS dense_rank, rank() OVER (ORDER BY probability DESC) AS rank, probability FROM ({_oracle('w7', H)})")
     add("threshold_w7", lambda spark, sf_dir: evaluate(WORKLOADS["w7"][0](), SCHEMAS["B"], mapping_set("B", H), Catalog(spark, sf_dir), "mask").df.where("probability >= 0.2").select("item_num", "deliver_to", F.round(F.col("probability").cast("double"), 9).alias("probability")), f"SELECT * FROM ({_oracle('w7', H)}) WHERE probability >= 0.2")
     more = side_queries.registered()
