@@ -1,10 +1,10 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment of words.
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment of words.
 
-All n-grams of the test items are counted in all documents. Of each run of `window` consecutive n-grams of
-an item, the one found in the fewest documents is a seed; so each part of each item has a seed, however
-common its words, and no cap is needed. A document that contains seeds of an item is aligned with it around
-the diagonals on which they lie; the score is the local alignment score over that of the whole item, so
-paraphrased and edited copies are found as well.
+All n-grams of the test items are counted in all documents, and each that is in a document is a seed. (The
+rarest alone would not do: in an edited copy it may be broken, and intact only in another document.) So no
+cap is needed, and a copy is missed only if no n of its words in a row are left. A document that contains
+seeds of an item is aligned with it around the diagonals on which they lie; the score is the local alignment
+score over that of the whole item, so paraphrased and edited copies are found as well.
 
 The items are the small side: they are collected only behind a check of their number of words
 (`most_item_words`), and a larger benchmark is to be given in parts.
@@ -65,14 +65,13 @@ class Benchmark:
         x = item.tolist()
         return [tuple(x[i : i + n]) for i in range(max(1, len(x) - n + 1))]
 
-    def choose(self, found_in: dict[int, int], window: int) -> None:
-        """Keep the rarest n-gram of each run of `window` as seeds."""
+    def choose(self, found_in: dict[int, int]) -> None:
+        """Take the n-grams that are found in a document as seeds."""
         self.seeds = {}
         for k, item in enumerate(self.items):
-            own = [self.grams[g] for g in self.grams_of(item, self.n)]
-            rarity = [(found_in.get(g, 0), p) for p, g in enumerate(own)]
-            for at in {min(rarity[i : i + window])[1] for i in range(max(1, len(own) - window + 1))}:
-                self.seeds.setdefault(own[at], []).append((k, at))
+            for at, g in enumerate(self.grams_of(item, self.n)):
+                if found_in.get(self.grams[g], 0):
+                    self.seeds.setdefault(self.grams[g], []).append((k, at))
 
     def numbered(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The words of all texts as numbers (-1: in no item), and where each text begins."""
@@ -182,7 +181,7 @@ def matches(bench: Benchmark, texts: pa.Array, least: float) -> list[tuple[int,
     return out
 
 
-def prepare(docs: DataFrame, benchmark: DataFrame, n: int = 3, window: int = 4, most_item_words: int = 2_000_000) -> Benchmark:
+def prepare(docs: DataFrame, benchmark: DataFrame, n: int = 3, most_item_words: int = 2_000_000) -> Benchmark:
     """Collect the items (their size checked), count their n-grams over all documents and choose the seeds."""
     rows = benchmark.select("item_id", "text").where(F.col("text").isNotNull())
     size = rows.agg(F.coalesce(F.sum(F.regexp_count("text", F.lit(r"\S+"))), F.lit(0))).first()[0]
@@ -200,10 +199,10 @@ def prepare(docs: DataFrame, benchmark: DataFrame, n: int = 3, window: int = 4,
         return [found, n]
 
     if not bench.items:
-        bench.choose({}, window)
+        bench.choose({})
         return bench
     counted = map_arrow(docs, ["text"], count, "gram int, n long").groupBy("gram").agg(F.sum("n").alias("n"))
-    bench.choose({r["gram"]: r["n"] for r in counted.collect()}, window)  # at most one row for each n-gram of the items
+    bench.choose({r["gram"]: r["n"] for r in counted.collect()})  # at most one row for each n-gram of the items
     return bench
 
 
