@@ -43,7 +43,7 @@ def operators_of(sq: SourceQuery) -> int:
     return len(sq.selects) + len(sq.joins) + max(0, len(sq.covers) - 1) + bool(sq.outputs and not (sq.aggregate and len(sq.outputs) == 1)) + (sq.aggregate is not None)
 
 
-def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str = "operator_sharing", *, strategy: str = "sef", weight: str = "reps", how: str = "trie", scope: str = "alias", cover_join: str = "product", unmatched: str = "empty", duplicates: str = "merge", factor: bool = True, null_answer: bool = False, probe: bool = True, hold: str = "never", submit: str = "union", seed: int = 0, budget_s: float = 60.0, inner: str = "per_mapping", k: int = 10, bounds: str = "tight", ties: str = "ordered", visit: str = "depth", refine: bool = False) -> Answer:
+def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str = "operator_sharing", *, strategy: str = "sef", weight: str = "reps", how: str = "trie", scope: str = "alias", cover_join: str = "product", unmatched: str = "empty", duplicates: str = "merge", factor: bool = True, null_answer: bool = False, probe: bool = True, hold: str = "never", submit: str = "union", seed: int = 0, budget_s: float = 60.0, inner: str = "per_mapping", k: int = 10, ties: str = "ordered", visit: str = "depth", refine: bool = False) -> Answer:
     """Answer a target query over uncertain mappings.
 
     The answer has the query's columns (or source columns, prefixed by alias and relation, if it projects
@@ -62,7 +62,7 @@ def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalo
             whole = evaluate(query, schema, mappings, catalog, inner if inner in METHODS else "operator_sharing", strategy=strategy, weight=weight, how=how, scope=scope, probe=probe, **options)
             return Answer(whole.ranked(k), whole.stats, whole.branches, whole.empty_mass)
         reps = reps_of(query, schema, mappings, how, scope)
-        return bounded(Trace(query, schema, reps, catalog, strategy, weight, seed, scope, probe, hold), k, visit=visit, bounds=bounds, ties=ties, refine=refine, options=options)
+        return bounded(Trace(query, schema, reps, catalog, strategy, weight, seed, scope, probe, hold), k, visit=visit, ties=ties, refine=refine, options=options)
     if method == "mask":
         reps = reps_of(query, schema, mappings, how, scope)
         answer = mask_answer(query, schema, reps, catalog, scope, cover_join)

@@ -28,7 +28,7 @@ def decided(lower: list[Decimal], outside: list[Decimal], unseen: Decimal, k: in
     return threshold, done
 
 
-def bounded(trace: Trace, k: int, visit: str = "depth", bounds: str = "tight", ties: str = "ordered", refine: bool = False, options: dict | None = None) -> Answer:
+def bounded(trace: Trace, k: int, visit: str = "depth", ties: str = "ordered", refine: bool = False, options: dict | None = None) -> Answer:
     """The k most probable tuples. `probability` is a lower bound unless refine; `upper` bounds it from above.
 
     history in stats.log: (leaves visited, mass visited, threshold, unseen, held outside that could pass).

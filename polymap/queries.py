@@ -20,7 +20,6 @@ from .sources.model import pairs_frame
 from .sources.schemas import PERSON, SCHEMAS, mapping_set, person_catalog, person_mappings
 
 H = 100
-FEW = 20  # mappings for the methods that run a query for each
 Run = Callable[[SparkSession, str], DataFrame]
 
 
@@ -180,7 +179,7 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
         add(f"groups_{w}", _groups(w), _groups_sql(w))
     for w in ("w1", "w5", "w7", "w10"):
         for method in ("per_mapping", "distinct_source", "global_plan"):
-            add(f"{w}_{method}", _workload(w, method, FEW, budget_s=2.0), _oracle(w, FEW))
+            add(f"{w}_{method}", _workload(w, method, H, budget_s=2.0, submit="sequential" if method == "per_mapping" else "union"), _oracle(w, H))
         make, schema = WORKLOADS[w]
         add(f"{w}_best", _workload(w, "best", H), oracle.answer_sql(make(), SCHEMAS[schema], mapping_set(schema, H)[:1], _value_type(make())))
     for strategy in ("snf", "random", "sef_cost"):
