@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
@@ -26,11 +27,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def durable(df: DataFrame) -> DataFrame:
     """Cut the lineage with an eager checkpoint in the folder that the cluster names.
 
-    The folder comes from spark.checkpoint.dir; only where that is unset (tests, local runs) is one
-    made here. The files survive the loss of any executor.
+    The folder comes from spark.checkpoint.dir. Where that is unset, a local master (tests) gets a folder of
+    its own; a cluster is refused, as a machine-local folder would be lost with its machine.
     """
     spark = df.sparkSession
     if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext.getCheckpointDir():
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="polymap-checkpoint-"))
     return df.checkpoint(eager=True)
 
@@ -46,44 +49,27 @@ def ascii_lower(text: Column) -> Column:
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, upper, lower))
 
 
-def map_texts(df: DataFrame, columns: list[str], work: Callable[[list], list[tuple]], schema: str, rows: int = 512) -> DataFrame:
-    """Apply work() to lists of at most `rows` tuples of the columns, through Arrow, in bounded memory.
-
-    work() returns tuples of the schema's columns; it may return fewer or more than it was given.
-    """
-    out = to_arrow_schema(StructType.fromDDL(schema))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for start in range(0, batch.num_rows, rows):
-                part = batch.slice(start, rows)
-                found = work(list(zip(*(c.to_pylist() for c in part.columns), strict=True)))
-                if found:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*found, strict=True), out, strict=True)], schema=out)
-
-    return df.select(*columns).mapInArrow(run, schema)
-
-
 PIECE_BYTES = 2 << 20
 
 
-def map_arrow(df: DataFrame, columns: list[str], work: Callable[[pa.RecordBatch], list], schema: str, text: str = "text") -> DataFrame:
+def map_arrow(df: DataFrame, columns: list[str], work: Callable[[pa.RecordBatch], list], schema: str, text: str | tuple[str, ...] = "text") -> DataFrame:
     """Apply work() to record batches of about PIECE_BYTES of text at most (a longer text is alone).
 
     work() returns the columns of the schema as arrays; a row for each row, or any other number.
     """
     out = to_arrow_schema(StructType.fromDDL(schema))
+    names = (text,) if isinstance(text, str) else text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for piece in pieces(batch, batch.schema.get_field_index(text)):
+            for piece in pieces(batch, *map(batch.schema.get_field_index, names)):
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) if not isinstance(c, pa.Array) else c.cast(f.type) for c, f in zip(work(piece), out, strict=True)], schema=out)
 
     return df.select(*columns).mapInArrow(run, schema)
 
 
-def pieces(batch: pa.RecordBatch, column: int) -> Iterator[pa.RecordBatch]:
-    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+def pieces(batch: pa.RecordBatch, *columns: int) -> Iterator[pa.RecordBatch]:
+    sizes = sum(pc.fill_null(pc.binary_length(batch.column(c)), 0).to_numpy(zero_copy_only=False) for c in columns)
     start, total = 0, 0
     for k, size in enumerate(sizes.tolist()):
         if k > start and total + size > PIECE_BYTES:
@@ -122,6 +108,59 @@ def sums_by_text(values: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return out
 
 
-def small_side(df: DataFrame, most_rows: int) -> DataFrame:
-    """Mark a durable table for broadcast only if it is counted to have at most `most_rows` rows."""
-    return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df
+BROADCAST_BYTES = 16 << 20
+
+
+def bytes_of(df: DataFrame) -> Column:
+    """An aggregate of about how many bytes the rows of df take: eight a value, and what strings and arrays hold."""
+    size = F.lit(0)
+    for f in df.schema.fields:
+        kind = f.dataType.typeName()
+        size = size + 8
+        if kind in ("string", "binary"):
+            size = size + F.coalesce(F.octet_length(F.col(f"`{f.name}`")), F.lit(0))
+        elif kind in ("array", "map"):
+            size = size + 16 * F.greatest(F.size(F.col(f"`{f.name}`")), F.lit(0))
+    return F.coalesce(F.sum(size.cast("long")), F.lit(0))
+
+
+def small_side(df: DataFrame, most_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """Mark a durable table for broadcast only if its rows are measured to take at most `most_bytes`; else joins shuffle."""
+    return F.broadcast(df) if df.agg(bytes_of(df)).first()[0] <= most_bytes else df
+
+
+SHARE_ROWS = 1000
+
+
+def spread_join(rows: DataFrame, values: DataFrame, keys: list[str], how: str = "inner", by: list[str] | None = None, per: int = SHARE_ROWS, counted: DataFrame | None = None) -> DataFrame:
+    """rows joined with `values`, which has a row for each key at most; keys of many rows are split.
+
+    A key of more than `per` rows is cut in shares (by the hash of the columns `by`, all of them by default),
+    and its value is copied to each. So no task gets more of a hot key than a share, and the copies are no
+    more than the rows over `per`. `counted` may give the keys of the rows more cheaply. Null keys match nothing.
+    """
+    hot = (rows if counted is None else counted).groupBy(*keys).agg(F.count("*").alias("share_n")).where(F.col("share_n") > per)
+    shares = small_side(durable(hot.select(*keys, F.ceil(F.col("share_n") / per).cast("int").alias("share_of"))))
+    own = by or [c for c in rows.columns if c not in keys]
+    left = rows.join(shares, keys, "left").withColumn("share", F.coalesce(F.pmod(F.xxhash64(*own), F.col("share_of")), F.lit(0)).cast("long")).drop("share_of")
+    right = values.join(shares, keys, "left").withColumn("share", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce(F.col("share_of"), F.lit(1)).cast("long") - 1))).drop("share_of")
+    return left.join(right, [*keys, "share"], how).drop("share")
+
+
+def numbered_equals(rows: DataFrame, columns: list[str], name: str) -> DataFrame:
+    """rows (a durable table) with the number of each among the rows that are equal in the columns, from 0.
+
+    Equal rows are counted by the partition that holds them, and numbered inside it; so a group of any size is
+    numbered in as many parts as it has partitions. Which of two rows that are equal in all columns gets which
+    number is left open, and nothing can depend on it.
+    """
+    held = rows.withColumn("equal_hash", F.xxhash64(*columns)).withColumn("equal_part", F.spark_partition_id())
+    counts = held.groupBy("equal_hash", "equal_part").agg(F.count("*").alias("equal_n"))
+    group = W.partitionBy("equal_hash")
+    starts = counts.withColumn("equal_start", F.sum("equal_n").over(group.orderBy("equal_part").rowsBetween(W.unboundedPreceding, W.currentRow)) - F.col("equal_n")).withColumn("equal_all", F.sum("equal_n").over(group))
+    repeated = small_side(durable(starts.where(F.col("equal_all") > 1).select("equal_hash", "equal_part", "equal_start")))
+    both = held.join(repeated, ["equal_hash", "equal_part"], "left")
+    number = F.row_number().over(W.partitionBy("equal_hash", "equal_part").orderBy(*columns)) - 1 + F.col("equal_start")
+    alone = both.where(F.col("equal_start").isNull()).withColumn(name, F.lit(0).cast("long"))
+    others = both.where(F.col("equal_start").isNotNull()).withColumn(name, number.cast("long"))
+    return alone.unionByName(others).drop("equal_hash", "equal_part", "equal_start")

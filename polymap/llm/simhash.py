@@ -6,7 +6,8 @@ which every chain of l consecutive segments differs in at most floor(l * bits /
 segment of such a chain is equal, the first two differ in at most one bit, and so on. The first two levels
 make the join key: the first segment, and the second with one of its `parts` parts left out (a single
 differing bit lies in one part only). Pairs that share a key are then tested against the budgets of the
-longer chains, and only those that pass get the full Hamming test.
+longer chains, and only those that pass get the full Hamming test. Of many fingerprints the first three levels
+are the key, with two of the parts of the second and third segment left out.
 
 Nothing quadratic leaves a key: equal fingerprints are merged before, and within a key the linked
 fingerprints are found by expanding components (one vectorised comparison for each expanded fingerprint
@@ -21,6 +22,7 @@ in their component, a null component; other columns are ignored; an empty table
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, map_texts
+from .common import durable, map_arrow, small_side, spread_join
 
 WIDTH = 64
 SEED = 42
@@ -58,7 +60,7 @@ def _signed(x: int) -> int:
 def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
     """doc_id and the fingerprint as a (signed) long, a row for each row."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return map_texts(docs, ["doc_id", "text"], lambda rows: [(i, _signed(fingerprint(t, shingle))) for i, t in rows], f"doc_id {kind}, fp long")
+    return map_arrow(docs, ["doc_id", "text"], lambda batch: [batch.column("doc_id"), [_signed(fingerprint(t.as_py(), shingle)) for t in batch.column("text")]], f"doc_id {kind}, fp long")
 
 
 def ring(bits: int) -> list[tuple[int, int]]:
@@ -72,36 +74,48 @@ def _mask(first: int, width: int) -> int:
     return ((1 << width) - 1) << first
 
 
-def _rotations(bits: int, parts: int) -> list[tuple[int, list[int], list[tuple[int, int]]]]:
-    """For each first segment: its number, the key masks by left-out part, and (mask, budget) of the longer chains."""
+def _left_out(segments: list[tuple[int, int]], parts: int, most: int) -> list[int]:
+    """Masks of the segments with `most` of their parts left out, a mask for each choice: of bits that differ in
+    `most` places at most, one mask has none."""
+    bits = [first + k for first, width in segments for k in range(width)]
+    cuts = [round(j * len(bits) / parts) for j in range(parts + 1)]
+    cells = [sum(1 << b for b in bits[a:c]) for a, c in zip(cuts, cuts[1:], strict=False)]
+    return [sum(cells) - sum(gone) for gone in combinations(cells, most)]
+
+
+def _rotations(bits: int, parts: int, chain: int = 2) -> list[tuple[int, list[int], list[tuple[int, int]]]]:
+    """For each first segment: its number, the key masks, and (mask, budget) of the longer chains.
+
+    The key is the first segment, and of the `chain` - 1 segments after it what remains when the parts that
+    may differ under the budget of the chain are left out.
+    """
     segments, out = ring(bits), []
     m = len(segments)
     for i in range(m):
-        first, second = segments[i], segments[(i + 1) % m]
-        cuts = [round(j * second[1] / parts) for j in range(parts + 1)]
-        keys = [_mask(*first) | (_mask(*second) & ~_mask(second[0] + a, b - a)) for a, b in zip(cuts, cuts[1:], strict=False)]
-        chain, budgets = 0, []
+        after = [segments[(i + j) % m] for j in range(1, chain)]
+        keys = [_mask(*segments[i]) | rest for rest in _left_out(after, parts, chain * bits // m)]
+        joined, budgets = 0, []
         for length in range(1, m):
-            chain |= _mask(*segments[(i + length - 1) % m])
+            joined |= _mask(*segments[(i + length - 1) % m])
             if length >= 2:
-                budgets.append((chain, length * bits // m))
+                budgets.append((joined, length * bits // m))
         out.append((i, keys, budgets))
     return out
 
 
-def keyed(nodes: DataFrame, bits: int, parts: int) -> DataFrame:
+def keyed(nodes: DataFrame, rotations: list) -> DataFrame:
     """(slot, masked bits, fp) for each distinct fingerprint: the rows that the candidate join brings together."""
-    variants = [(i * parts + j, mask) for i, keys, _ in _rotations(bits, parts) for j, mask in enumerate(keys)]
+    variants = [(i * len(keys) + j, mask) for i, keys, _ in rotations for j, mask in enumerate(keys)]
     made = F.array(*(F.struct(F.lit(slot).cast("smallint").alias("slot"), F.col("fp").bitwiseAND(F.lit(_signed(mask))).alias("bits")) for slot, mask in variants))
     return nodes.select("fp", F.explode(made).alias("k")).select("k.slot", "k.bits", "fp")
 
 
-def linked_within(fps: np.ndarray, slot: int, rotations: list, bits: int, parts: int) -> list[np.ndarray]:
+def linked_within(fps: np.ndarray, slot: int, rotations: list, bits: int) -> list[np.ndarray]:
     """Components of the fingerprints of one key, those of two or more members.
 
     A component grows from one fingerprint: each member is compared once with all that are not reached.
     """
-    budgets = rotations[slot // parts][2]
+    budgets = rotations[slot // len(rotations[0][1])][2]
     left, out = fps, []
     while len(left) > 1:
         members, queue, left = [left[:1]], [left[0]], left[1:]
@@ -128,13 +142,25 @@ def _tree(component: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return component[at], component[(at - 1) // 2]
 
 
-def edges_of(nodes: DataFrame, bits: int = 4, parts: int = 3) -> DataFrame:
+#: Key widths for 4 bits: with chains of 2 segments 15 keys of 21 or 22 bits for each fingerprint, with chains of 3 segments
+#: 50 keys of 28 or 29 bits. Beyond this many fingerprints the longer keys shuffle more and compare much less.
+WIDE_FROM = 1 << 24
+
+
+def key_plan(n: int, bits: int) -> tuple[int, int]:
+    """(parts, chain) of the keys for n fingerprints; any choice finds the same links."""
+    return (5, 3) if n >= WIDE_FROM and bits >= 3 else (3, 2)
+
+
+def edges_of(nodes: DataFrame, bits: int = 4, parts: int | None = None, chain: int = 2) -> DataFrame:
     """Edges (a, b) between distinct fingerprints, whose components are those of all links.
 
     Rows of one key are brought together by a shuffle and sorted; they stream through in Arrow batches, and
     a key is held in memory as eight bytes for each distinct fingerprint.
     """
-    rotations = _rotations(bits, parts)
+    if parts is None:
+        parts, chain = key_plan(nodes.count(), bits)
+    rotations = _rotations(bits, parts, chain)
     schema = "a long, b long"
 
     def find(slot: np.ndarray, key: np.ndarray, fp: np.ndarray):
@@ -147,7 +173,7 @@ def edges_of(nodes: DataFrame, bits: int = 4, parts: int = 3) -> DataFrame:
             ok = np.bitwise_count(x ^ y) <= bits
             yield x[ok], y[ok]
         for k in np.flatnonzero(size > 2):
-            for component in linked_within(fp[starts[k] : ends[k]], int(slot[starts[k]]), rotations, bits, parts):
+            for component in linked_within(fp[starts[k] : ends[k]], int(slot[starts[k]]), rotations, bits):
                 yield _tree(component)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -176,7 +202,7 @@ def edges_of(nodes: DataFrame, bits: int = 4, parts: int = 3) -> DataFrame:
         if held:
             yield from out(find(*(np.concatenate(x) for x in zip(*held, strict=True))))
 
-    rows = keyed(nodes, bits, parts)
+    rows = keyed(nodes, rotations)
     return rows.repartition("slot", "bits").sortWithinPartitions("slot", "bits").mapInArrow(run, schema).distinct()
 
 
@@ -199,25 +225,24 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 4, bits: int = 4, parts: int = 3) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 4, bits: int = 4, parts: int | None = None, chain: int = 2) -> DataFrame:
     """doc_id, fp (long) and component_id, the smallest doc_id that is reachable, for each row of docs."""
     prints = durable(fingerprints(docs, shingle))
     nodes = durable(prints.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    labels = components(edges_of(nodes.select("fp"), bits, parts))
+    labels = components(edges_of(nodes.select("fp"), bits, parts, chain))
     classes = nodes.join(labels, nodes["fp"] == labels["node"]).select("fp", "least", "label")
     smallest = classes.groupBy("label").agg(F.min("least").alias("class_least"))
-    grouped = classes.join(smallest, "label").select("fp", F.col("class_least"))
-    named = nodes.join(grouped, "fp", "left").select("fp", F.coalesce("class_least", "least").alias("component_id"))
-    return prints.join(named, "fp").select("doc_id", "fp", "component_id")
+    grouped = spread_join(classes, smallest, ["label"], by=["fp"]).select("fp", F.col("class_least"))
+    named = durable(nodes.join(grouped, "fp", "left").select("fp", F.coalesce("class_least", "least").alias("component_id")))
+    return spread_join(prints, named, ["fp"], by=["doc_id"]).select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, shingle: int = 5, bits: int = 4, parts: int = 3, small: int = 1_000_000) -> DataFrame:
+def keep_one(docs: DataFrame, shingle: int = 5, bits: int = 4) -> DataFrame:
     """The rows of docs that are not near-duplicates of a document with a smaller doc_id; all columns stay.
 
-    The removed ids are broadcast only when they are counted to be at most `small`; else the join shuffles.
+    The removed ids are broadcast only when they are measured to be small; else the join shuffles.
     Rows of null doc_id stay.
     """
-    found = near_duplicates(docs, shingle, bits, parts)
+    found = near_duplicates(docs, shingle, bits)
     gone = durable(found.where(F.col("component_id") != F.col("doc_id")).select(F.col("doc_id").alias("gone_id")).distinct())
-    side = F.broadcast(gone) if gone.count() <= small else gone
-    return docs.join(side, docs["doc_id"] == side["gone_id"], "left_anti")
+    return docs.join(small_side(gone), docs["doc_id"] == F.col("gone_id"), "left_anti")
