@@ -4,9 +4,11 @@ The pieces are those of a fixed public tokenizer vocabulary. Each language has a
 piece, fitted by expectation maximisation on a bounded sample of the labelled training fold. A text is
 scored, for each language, by the forward algorithm: the probability of a word is the sum over all of its
 segmentations into pieces of the product of their probabilities, and white space always ends a piece.
-Words are scored once for each worker and looked up afterwards.
+Words are scored once for each worker and looked up afterwards. Unbroken runs of any length are summed whole:
+the forward algorithm is linear in the sums before a block, so the blocks of a long run are computed side by
+side as matrices and then multiplied in order.
 
-Defined cases: null and letterless texts give `und` with score 0; an empty training set makes every text
+Defined cases: unbroken runs longer than FIT_RUN code points are cut at its multiples for fitting only; null and letterless texts give `und` with score 0; an empty training set makes every text
 `und`; a null doc_id is not held out; repeated rows give repeated rows; other columns are ignored.
 """
 
@@ -25,8 +27,10 @@ from .common import held_out, map_arrow, numbered_words, pieces, sums_by_text
 
 DEFAULT_VOCABULARY = "/opt/tokenizers/piece_bpe_32k.model"
 WORD_START = "▁"
-LONGEST_PIECE = 8  # code points; longer pieces of the vocabulary are left out
-LONGEST_RUN = 64  # a longer unbroken run is cut at multiples of this, and pieces do not cross the cuts
+DENSE_PIECE = 8  # code points; the places of longer pieces are looked for only where such a beginning is found
+BLOCK = 64  # code points of a block of a long run, and the longest word that is summed at one go
+BLOCKS = 256  # of a long run at a time
+FIT_RUN = 32  # code points
 UNKNOWN = 1e-7  # probability of a code point that is no piece, in every language
 CACHE_WORDS = 200_000
 UNKNOWN_LANGUAGE = "und"
@@ -38,22 +42,24 @@ def read_vocabulary(path: str = DEFAULT_VOCABULARY) -> list[str]:
 
     model = sentencepiece.SentencePieceProcessor(model_file=path)
     ids = (i for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i) or model.is_unused(i)))
-    return sorted({p for p in map(model.id_to_piece, ids) if p == p.lower() and 0 < len(p) <= LONGEST_PIECE})
+    return sorted({p for p in map(model.id_to_piece, ids) if p and p == p.lower()})
 
 
 class Lattice:
     """Finds the pieces among all substrings of words, by vectorised hashing."""
 
     def __init__(self, pieces: list[str]):
-        self.missing = len(pieces)
+        self.missing, self.longest = len(pieces), max(map(len, pieces), default=1)
         # Piece hashes in two tables: a piece is in the first unless another has its place there.
         self.slots = [(np.zeros(1 << 20, np.uint64), np.full(1 << 20, self.missing, np.int32)) for _ in range(2)]
         hashes = {}
-        for size in range(1, LONGEST_PIECE + 1):
+        for size in range(1, self.longest + 1):
             of_size = [k for k, p in enumerate(pieces) if len(p) == size]
             if of_size:
                 codes = np.array([pieces[k] for k in of_size], dtype=f"U{size}").view(np.uint32).reshape(len(of_size), size)
                 hashes.update(zip(of_size, self._hashes(codes, size)[:, 0].tolist(), strict=True))
+        long = [p[:DENSE_PIECE] for p in pieces if len(p) > DENSE_PIECE]
+        self.beginnings = np.unique(self._hashes(np.array(long, dtype=f"U{DENSE_PIECE}").view(np.uint32).reshape(len(long), DENSE_PIECE), DENSE_PIECE)[:, 0]) if long else np.zeros(0, np.uint64)
         for k, h in hashes.items():
             for (keys, numbers), shift in zip(self.slots, (44, 20), strict=True):
                 at = (h >> shift) & ((1 << 20) - 1)
@@ -78,21 +84,39 @@ class Lattice:
         by_length: dict[int, list[int]] = {}
         for k, w in enumerate(words):
             by_length.setdefault(len(w), []).append(k)
-        low = np.uint64((1 << 20) - 1)
         for n, where in by_length.items():
             for at in range(0, len(where), 8192):
                 part = where[at : at + 8192]
                 codes = np.array([words[k] for k in part], dtype=f"U{n}").view(np.uint32).reshape(len(part), n).astype(np.uint64)
-                ids = []
-                for size in range(1, min(n, LONGEST_PIECE) + 1):
-                    h = self._hashes(codes, size)
-                    found = np.full(h.shape, self.missing + (size == 1), dtype=np.int32)
-                    for (keys, numbers), shift in zip(self.slots, (44, 20), strict=True):
-                        slot = ((h >> np.uint64(shift)) & low).astype(np.int64)
-                        same = keys[slot] == h
-                        found[same] = numbers[slot[same]]
-                    ids.append(found)
-                yield part, n, ids
+                yield part, n, self.pieces_in(codes)
+
+    def pieces_in(self, codes: np.ndarray) -> list[np.ndarray]:
+        """ids[size - 1][row, start] of rows of code points; sizes without a piece at any place at the end are left out."""
+        n, ids = codes.shape[1], []
+        for size in range(1, min(n, DENSE_PIECE, self.longest) + 1):
+            h = self._hashes(codes, size)
+            ids.append(self._found(h, self.missing + (size == 1)))
+        if n <= DENSE_PIECE or not len(self.beginnings):
+            return ids
+        row, start = np.nonzero(np.isin(h, self.beginnings))
+        for size in range(DENSE_PIECE + 1, min(n, self.longest) + 1):
+            inside = start + size <= n
+            row, start = row[inside], start[inside]
+            if not len(row):
+                break
+            spelled = codes[row[:, None], start[:, None] + np.arange(size)]
+            found = np.full((len(codes), n - size + 1), self.missing, dtype=np.int32)
+            found[row, start] = self._found(self._hashes(spelled, size)[:, 0], self.missing)
+            ids.append(found)
+        return ids
+
+    def _found(self, h: np.ndarray, otherwise: int) -> np.ndarray:
+        found, low = np.full(h.shape, otherwise, dtype=np.int32), np.uint64((1 << 20) - 1)
+        for (keys, numbers), shift in zip(self.slots, (44, 20), strict=True):
+            slot = ((h >> np.uint64(shift)) & low).astype(np.int64)
+            same = keys[slot] == h
+            found[same] = numbers[slot[same]]
+        return found
 
 
 def forward(ids: list[np.ndarray], n: int, table: np.ndarray) -> np.ndarray:
@@ -101,23 +125,89 @@ def forward(ids: list[np.ndarray], n: int, table: np.ndarray) -> np.ndarray:
     table[piece] holds the probabilities by language; the last two rows are of no piece and of an unknown
     code point. The sums are rescaled now and then, so that long words do not underflow.
     """
-    shape, missing = (len(ids[0]), table.shape[1]), len(table) - 2
+    shape, missing, longest = (len(ids[0]), table.shape[1]), len(table) - 2, len(ids)
     sums, log_scale = [np.ones(shape)], np.zeros(shape)
     for j in range(1, n + 1):
         total = sums[j - 1] * table[ids[0][:, j - 1]]
-        for size in range(2, min(j, LONGEST_PIECE) + 1):
+        for size in range(2, min(j, longest) + 1):
             piece = ids[size - 1][:, j - size]
             rows = np.flatnonzero(piece != missing)  # most substrings are no piece
-            total[rows] += sums[j - size][rows] * table[piece[rows]]
+            if len(rows):
+                total[rows] += sums[j - size][rows] * table[piece[rows]]
         sums.append(total)
         if j % 12 == 0 and j < n:
-            for t in range(max(0, j - LONGEST_PIECE), j):
+            for t in range(max(0, j - longest), j):
                 sums[t] = sums[t] / total
             log_scale += np.log(total)
             sums[j] = np.ones(shape)
     return np.log(sums[n]) + log_scale
 
 
+def _block_maps(ids: list[np.ndarray], first: int, blocks: int, longest: int, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """What BLOCK code points do to the last `longest` sums before them, for consecutive blocks from `first`.
+
+    Returns (maps, log scale): maps[block, language, new, old], by the distance from the end.
+    """
+    missing, width = len(table) - 2, table.shape[1]
+    begin = first + BLOCK * np.arange(blocks)
+    # sums[t]: the sum up to t code points into the block (t <= 0: one of the sums before it), by (block, old, language)
+    sums = {-d: np.zeros((blocks, longest, width)) for d in range(longest)}
+    for d in range(longest):
+        sums[-d][:, d] = 1.0
+    log_scale = np.zeros((blocks, width))
+    for j in range(1, BLOCK + 1):
+        total = np.zeros((blocks, longest, width))
+        for size in range(1, len(ids) + 1):
+            start = begin + j - size
+            ok = np.flatnonzero(start >= 0)
+            piece = ids[size - 1][0, start[ok]]
+            rows = ok if size == 1 else ok[piece != missing]
+            if len(rows):
+                total[rows] += sums[j - size][rows] * table[piece if size == 1 else piece[piece != missing]][:, None, :]
+        sums[j] = total
+        sums.pop(j - longest, None)
+        if j % 8 == 0:
+            top = np.maximum(np.max([sums[t].max(axis=1) for t in sums], axis=0), 1e-300)
+            for t in sums:
+                sums[t] = sums[t] / top[:, None, :]
+            log_scale += np.log(top)
+    return np.stack([sums[BLOCK - d] for d in range(longest)], axis=1).transpose(0, 3, 1, 2), log_scale
+
+
+def forward_long(run: str, lattice: Lattice, table: np.ndarray) -> np.ndarray:
+    """forward() of one unbroken run of any length: block maps side by side, then their product in order."""
+    longest, width = lattice.longest, table.shape[1]
+    state, log_total = np.zeros((width, longest)), np.zeros(width)
+    state[:, 0] = 1.0  # nothing yet
+    whole = len(run) // BLOCK * BLOCK
+    for at in range(0, whole, BLOCK * BLOCKS):
+        end, back = min(at + BLOCK * BLOCKS, whole), max(0, at - longest)
+        ids = lattice.pieces_in(np.array([run[back:end]]).view(np.uint32).reshape(1, -1).astype(np.uint64))
+        maps, scale = _block_maps(ids, at - back, (end - at) // BLOCK, longest, table)
+        for one, log_scale in zip(maps, scale, strict=True):
+            state = np.einsum("lno,lo->ln", one, state)
+            top = np.maximum(state.max(axis=1), 1e-300)
+            state, log_total = state / top[:, None], log_total + np.log(top) + log_scale
+    back = max(0, whole - longest + 1)
+    if whole < len(run):
+        ids = lattice.pieces_in(np.array([run[back:]]).view(np.uint32).reshape(1, -1).astype(np.uint64))
+        missing = len(table) - 2
+        sums = list(state.T[: whole - back + 1][::-1])  # by place from `back`
+        for j in range(len(sums), len(run) - back + 1):
+            total = np.zeros(width)
+            for size in range(1, min(j, len(ids)) + 1):
+                piece = ids[size - 1][0, j - size]
+                if piece != missing:
+                    total = total + sums[j - size] * table[piece]
+            sums.append(total)
+            if j % 8 == 0:
+                top = np.maximum(total, 1e-300)
+                sums = [x / top for x in sums]
+                log_total = log_total + np.log(top)
+        return np.log(sums[-1]) + log_total
+    return np.log(state[:, 0]) + log_total
+
+
 @dataclass
 class LanguageModel:
     languages: list[str]
@@ -136,8 +226,12 @@ def fit_from_counts(counts: dict[str, Counter], pieces: list[str], rounds: int =
     missing = len(pieces)
     out = np.zeros((missing, len(languages)))
     for k, language in enumerate(languages):
-        words = [w for w in counts[language] if len(w) <= 40]
-        weight = np.array([counts[language][w] for w in words], dtype=float)
+        runs: Counter = Counter()
+        for w, n in counts[language].items():
+            for i in range(0, len(w), FIT_RUN):
+                runs[w[i : i + FIT_RUN]] += n
+        words = list(runs)
+        weight = np.array([runs[w] for w in words], dtype=float)
         cells = list(lattice.of(words))
         # All pieces equally likely to begin with, long ones no less than a run of short ones.
         p = np.full((missing, 1), 1.0 / missing)
@@ -148,12 +242,12 @@ def fit_from_counts(counts: dict[str, Counter], pieces: list[str], rounds: int =
                 back = [np.zeros((len(part), 1)) for _ in range(n)] + [np.ones((len(part), 1))]
                 front = [np.ones((len(part), 1))]
                 for j in range(1, n + 1):
-                    front.append(sum(front[j - s] * table[ids[s - 1][:, j - s]] for s in range(1, min(j, LONGEST_PIECE) + 1)))
+                    front.append(sum(front[j - s] * table[ids[s - 1][:, j - s]] for s in range(1, min(j, len(ids)) + 1)))
                 for i in range(n - 1, -1, -1):
-                    back[i] = sum(back[i + s] * table[ids[s - 1][:, i]] for s in range(1, min(n - i, LONGEST_PIECE) + 1))
+                    back[i] = sum(back[i + s] * table[ids[s - 1][:, i]] for s in range(1, min(n - i, len(ids)) + 1))
                 unit = weight[part][:, None] / front[n]
                 for i in range(n):
-                    for s in range(1, min(n - i, LONGEST_PIECE) + 1):
+                    for s in range(1, min(n - i, len(ids)) + 1):
                         which = ids[s - 1][:, i]
                         expected += np.bincount(which, weights=(unit * front[i] * table[which] * back[i + s])[:, 0], minlength=missing + 2)
             p = ((expected[:missing] + smoothing) / (expected[:missing].sum() + smoothing * missing))[:, None]
@@ -201,14 +295,13 @@ class Scorer:
     def of_words(self, words: list[str]) -> np.ndarray:
         """Log probability of each word (with the mark of its start) in each language; words of any length."""
         out = np.zeros((len(words), len(self.model.languages)))
-        runs, owner = [], []
+        short = [k for k, w in enumerate(words) if len(w) <= BLOCK]
+        place = np.array(short, dtype=np.int64)
+        for part, n, ids in self.lattice.of([words[k] for k in short]):
+            out[place[part]] = forward(ids, n, self.model.table)
         for k, w in enumerate(words):
-            for i in range(0, len(w), LONGEST_RUN):
-                runs.append(w[i : i + LONGEST_RUN])
-                owner.append(k)
-        place = np.array(owner)
-        for part, n, ids in self.lattice.of(runs):
-            np.add.at(out, place[part], forward(ids, n, self.model.table))
+            if len(w) > BLOCK:
+                out[k] = forward_long(w, self.lattice, self.model.table)
         return out
 
     def lookup(self, words: list[str]) -> np.ndarray:
