@@ -6,8 +6,11 @@ that is least full so far; rebalancing edits a map and moves as few bytes as it
 for each slot whatever the size of the data, so it can always be broadcast.
 
 A slot takes the hash of the id and the text together, so that neither a hot id nor a large group of equal
-texts fills a slot by itself. Defined cases: a null text has no bytes, a null id counts as a value of its
-own, repeated rows share a slot, an empty table gives an empty result, other columns are ignored.
+texts fills a slot by itself; rows that are equal in all of this are numbered (in parts, where they lie), and
+the number goes into the hash, so that a row repeated many times is spread over the slots as well.
+
+Defined cases: a null text has no bytes, a null id counts as a value of its own, repeated rows are records of
+their own, an empty table gives an empty result, other columns are ignored.
 """
 
 from __future__ import annotations
@@ -16,6 +19,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .common import durable, numbered_equals
+
 OVERHEAD = 8  # bytes that each record takes besides its text
 
 
@@ -23,14 +28,18 @@ def record_size(text: Column) -> Column:
     return (F.coalesce(F.octet_length(text), F.lit(0)) + OVERHEAD).cast("long")
 
 
-def slot_of(doc_id: Column, text: Column, slots: int) -> Column:
-    return F.pmod(F.xxhash64(doc_id, text), F.lit(slots)).cast("int")
+def records(docs: DataFrame, slots: int, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """A stored row for each row of docs: the kept columns, size, text_crc32 and virtual_slot."""
+    rows = docs.select(*keep, record_size(F.col("text")).alias("size"), F.crc32("text").cast("long").alias("text_crc32"), F.xxhash64("text").alias("text_hash"))
+    named = [*keep, "size", "text_crc32", "text_hash"]
+    numbered = numbered_equals(durable(rows), named, "equal_number")
+    return durable(numbered.select(*named[:-1], F.pmod(F.xxhash64(*keep, "text_hash", "equal_number"), F.lit(slots)).cast("int").alias("virtual_slot")))
 
 
-def slot_sizes(docs: DataFrame, slots: int) -> DataFrame:
-    """(v, bytes, records) for every slot v, empty ones included."""
-    found = docs.select(slot_of(F.col("doc_id"), F.col("text"), slots).alias("v"), record_size(F.col("text")).alias("size")).groupBy("v").agg(F.sum("size").alias("bytes"), F.count("*").alias("records"))
-    every = docs.sparkSession.range(0, slots, 1, 1).select(F.col("id").cast("int").alias("v"))
+def slot_sizes(rows: DataFrame, slots: int) -> DataFrame:
+    """(v, bytes, records) for every slot v, empty ones included, from records()."""
+    found = rows.groupBy(F.col("virtual_slot").alias("v")).agg(F.sum("size").alias("bytes"), F.count("*").alias("records"))
+    every = rows.sparkSession.range(0, slots, 1, 1).select(F.col("id").cast("int").alias("v"))
     return every.join(F.broadcast(found), "v", "left").select("v", F.coalesce("bytes", F.lit(0)).alias("bytes"), F.coalesce("records", F.lit(0)).alias("records"))
 
 
@@ -98,18 +107,19 @@ def load_map(spark, folder: str, version: int | None = None) -> DataFrame:
     return stored.where(F.col("version") == chosen).select("version", "v", "shard", "bytes", "records")
 
 
-def place(docs: DataFrame, slot_map: DataFrame, slots: int, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns with size, text_crc32, virtual_slot, shard, and slot: the place in the shard, gapless from 0.
+def place(rows: DataFrame, slot_map: DataFrame) -> DataFrame:
+    """records() with shard, and slot: the place in the shard, gapless from 0.
 
     Places come in two levels: the row number in the virtual slot, and the records of the slots before it in
     the same shard, from the map. So no task sees more than one virtual slot.
     """
     before = W.partitionBy("shard").orderBy("v").rowsBetween(W.unboundedPreceding, -1)
     located = slot_map.select("v", "shard", F.coalesce(F.sum("records").over(before), F.lit(0)).alias("start"))
-    rows = docs.select(*keep, record_size(F.col("text")).alias("size"), F.crc32("text").cast("long").alias("text_crc32"), slot_of(F.col("doc_id"), F.col("text"), slots).alias("virtual_slot"))
-    order = W.partitionBy("virtual_slot").orderBy(*keep, "text_crc32", "size")
+    order = W.partitionBy("virtual_slot").orderBy(*(c for c in rows.columns if c != "virtual_slot"))
     return rows.withColumn("place", F.row_number().over(order)).join(F.broadcast(located), F.col("virtual_slot") == F.col("v")).withColumn("slot", (F.col("start") + F.col("place") - 1).cast("long")).drop("v", "start", "place")
 
 
-def shard_by_bytes(docs: DataFrame, shards: int = 24, slots: int = 4096) -> DataFrame:
-    return place(docs, deal(slot_sizes(docs, slots), shards), slots)
+def shard_by_bytes(docs: DataFrame, shards: int = 24, slots: int = 4096, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """records() of docs with their shards and places, by a new map."""
+    rows = records(docs, slots, keep)
+    return place(rows, durable(deal(slot_sizes(rows, slots), shards)))
