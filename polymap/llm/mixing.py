@@ -11,8 +11,9 @@ size, and what is above is shared again by weight until none is above. As the ra
 decides which source is cut first, one pass over the sources in the order of that ratio finds the level.
 
 Defined cases: null and empty texts have size 0 and take 0; a null source is a source of its own, last in
-order; rows of equal key (repeated doc_id, null doc_id) are ordered by size; an empty table gives an empty
-result; other columns are ignored by mix() and pass through take().
+order; the key is of the doc_id (null as empty), the text and, in mix(), the number among equal rows, so a hot
+doc_id or repeated row is spread over the buckets; an empty table gives an empty result; other columns are
+ignored by mix() and pass through take().
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import WORD_PATTERN, durable
+from .common import WORD_PATTERN, durable, numbered_equals
 
 WEIGHTS = (5, 2, 1)  # of the sources by code point, repeating
 HEX_DIGITS = 3  # of the key, for the bucket: 4096 buckets for each source
@@ -31,8 +32,8 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD_PATTERN)), F.lit(0)).cast("long")
 
 
-def key_of(doc_id: Column) -> Column:
-    return F.md5(F.coalesce(doc_id.cast("string"), F.lit("")))
+def key_of(doc_id: Column, text_hash: Column, number: Column) -> Column:
+    return F.md5(F.concat_ws("|", F.coalesce(doc_id.cast("string"), F.lit("")), F.coalesce(text_hash, F.lit("")), number.cast("string")))
 
 
 def targets(sizes: DataFrame, share: float, most: float, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
@@ -79,14 +80,23 @@ def _planned(rows: DataFrame, aims: DataFrame) -> DataFrame:
     return others.unionByName(cut)
 
 
-def _keyed(docs: DataFrame, *more: str) -> DataFrame:
-    key = key_of(F.col("doc_id"))
-    return docs.select("doc_id", "source", *more, word_count(F.col("text")).alias("size"), key.alias("key"), F.substring(key, 1, HEX_DIGITS).alias("bucket"))
+def _keyed(docs: DataFrame) -> DataFrame:
+    """A stored row for each row of docs: doc_id, source, size, text_hash, and the number among equal ones."""
+    return numbered_equals(durable(_rows(docs)), ["doc_id", "source", "text_hash"], "number")
+
+
+def _rows(docs: DataFrame, *more: str) -> DataFrame:
+    return docs.select("doc_id", "source", *more, word_count(F.col("text")).alias("size"), F.md5("text").alias("text_hash"))
+
+
+def _bucketed(rows: DataFrame) -> DataFrame:
+    keyed = rows.withColumn("key", key_of(F.col("doc_id"), F.col("text_hash"), F.col("number")))
+    return keyed.withColumn("bucket", F.substring("key", 1, HEX_DIGITS)).drop("text_hash", "number")
 
 
 def mix(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
     """doc_id, size, source_size, target and taken (words, repeats counted) for each row of docs."""
-    rows = durable(_keyed(docs))
+    rows = durable(_bucketed(_keyed(docs)))
     aims = durable(plan(rows, share, most, weights))
     taken = (F.col("epochs") * F.col("size") + F.col("part")).alias("taken")
     return _planned(rows, aims).select("doc_id", "size", "source_size", "target", taken)
@@ -96,10 +106,12 @@ def take(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple[
     """The mixed rows, all columns of docs unchanged: whole documents, once for each epoch that takes them.
 
     The document at a source's cut is taken whole, so a source may exceed its target by less than a document.
+    Texts do not move, but for those of the buckets at the cuts; so equal rows are not numbered here and share
+    a bucket, and near-duplicates are best removed before.
     """
-    aims = durable(plan(_keyed(docs).select("source", "bucket", "size"), share, most, weights))
+    aims = durable(plan(_bucketed(_rows(docs).withColumn("number", F.lit(0))).select("source", "bucket", "size"), share, most, weights))
     names = docs.columns
     held = docs.select("doc_id", "source", "text", F.struct(*names).alias("held_row"))
-    planned = _planned(_keyed(held, "held_row"), aims)
+    planned = _planned(_bucketed(_rows(held, "held_row").withColumn("number", F.lit(0))), aims)
     times = F.col("epochs") + (F.col("part") > 0).cast("long")
     return planned.select("held_row", F.explode(F.array_repeat(F.lit(0), times.cast("int"))).alias("copy")).select(*(F.col("held_row")[c].alias(c) for c in names))

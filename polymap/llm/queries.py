@@ -46,7 +46,8 @@ def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = linededup.dedup_lines(table(spark, sf_dir, "documents"), least_chars=40, least_docs=5)
-    return found.select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
+    words = F.transform("bitmap", lambda w: F.concat(w["word"].cast("string"), F.lit(":"), F.lower(F.lpad(F.hex(w["keep"]), 16, "0"))))
+    return found.select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"), F.array_join(words, ",").alias("keep_bitmap"))
 
 
 def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -54,8 +55,14 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
-    return licences.scan(docs, F.concat_ws("/", F.lit(""), F.coalesce("source", F.lit("unknown")), F.col("doc_id").cast("string")))
+    """Documents have no path, so nothing is inherited between them; pages have, see licence_scan_pages."""
+    return licences.scan(table(spark, sf_dir, "documents"), F.lit(None))
+
+
+def licence_scan_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Web pages, with the host and path of the address as path, and a line for each tag."""
+    pages = table(spark, sf_dir, "pages").select("page_id", "url", F.regexp_replace("html", "<[^>]*>", "\n").alias("text"))
+    return licences.scan(pages, F.regexp_extract("url", r"^[a-z]+://([^?#]*)", 1), id_column="page_id")
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,7 +71,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_decontamination, op3_sharding, op4_repetition_rules, op5_simhash, op6_substring_dedup, op7_quality_classifier, op8_line_dedup, op9_mixing, op10_licence_scan, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_decontamination, op3_sharding, op4_repetition_rules, op5_simhash, op6_substring_dedup, op7_quality_classifier, op8_line_dedup, op9_mixing, op10_licence_scan, licence_scan_pages, pipeline)}
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _SPACE = "' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
@@ -74,14 +81,16 @@ WITH d AS (SELECT row_number() OVER () AS rn, doc_id, string_split(coalesce(text
 l AS (SELECT rn, doc_id, unnest(ls) AS line, unnest(range(len(ls))) AS pos FROM d),
 k AS (SELECT *, translate(trim(line, {_SPACE}), '{_UPPER}', '{_LOWER}') AS key FROM l),
 f AS (SELECT key, max(doc_id) AS last FROM k WHERE length(key) >= 40 AND doc_id IS NOT NULL GROUP BY key HAVING count(DISTINCT doc_id) >= 5),
-m AS (SELECT k.*, f.last IS NOT NULL AND k.doc_id <> f.last AS gone FROM k LEFT JOIN f USING (key))
-SELECT any_value(doc_id) AS doc_id, count(*) AS n_lines, count(*) FILTER (g) AS n_dropped,
-       sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT g), '')) AS kept_sha256
-FROM (SELECT *, coalesce(gone, false) AS g FROM m) GROUP BY rn"""
+m AS (SELECT k.*, coalesce(f.last IS NOT NULL AND k.doc_id <> f.last, false) AS g FROM k LEFT JOIN f USING (key)),
+w AS (SELECT rn, pos // 64 AS word, sum(CAST(1 AS HUGEINT) << (pos % 64)) FILTER (g) AS lost FROM m GROUP BY ALL HAVING lost IS NOT NULL),
+b AS (SELECT rn, string_agg(word || ':' || lpad(lower(to_hex(CAST(18446744073709551615 - lost AS UBIGINT))), 16, '0'), ',' ORDER BY word) AS keep_bitmap FROM w GROUP BY rn),
+r AS (SELECT rn, any_value(doc_id) AS doc_id, count(*) AS n_lines, count(*) FILTER (g) AS n_dropped,
+             sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT g), '')) AS kept_sha256 FROM m GROUP BY rn)
+SELECT doc_id, n_lines, n_dropped, kept_sha256, keep_bitmap FROM r LEFT JOIN b USING (rn)"""
 
 MIXING_SQL = """
 WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0) AS BIGINT) AS size,
-                  md5(coalesce(CAST(doc_id AS VARCHAR), '')) AS key FROM documents),
+                  md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|' || coalesce(md5(text), '') || '|' || CAST(row_number() OVER (PARTITION BY doc_id, source, text) - 1 AS VARCHAR)) AS key FROM documents),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
 w AS (SELECT *, CAST(CASE (row_number() OVER (ORDER BY source IS NULL, source) - 1) % 3 WHEN 0 THEN 5 WHEN 1 THEN 2 ELSE 1 END AS DOUBLE) AS w, 2.0::DOUBLE * source_size AS lim FROM s),
 v AS (SELECT *, (1.5::DOUBLE * sum(source_size) OVER () - coalesce(sum(lim) OVER r, 0.0)) / (sum(w) OVER () - coalesce(sum(w) OVER r, 0.0)) AS level
