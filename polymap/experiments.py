@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from .functions.metrics import mean_overlap
 from .operators.answers import Answer
-from .operators.methods import evaluate
+from .operators.methods import USES, evaluate
 from .plans.algebra import Query, target
 from .plans.rewrite import Rep, reps_of
 from .plans.trace import Trace
@@ -66,7 +66,7 @@ class Lab:
         best, answer = None, None
         for _ in range(self.runs):
             begun = time.perf_counter()
-            answer = evaluate(query, SCHEMAS[schema], mapping_set(schema, h or self.h), Catalog(self.spark, folder or self.sizes[-1]), method, budget_s=self.budget_s, **options)
+            answer = evaluate(query, SCHEMAS[schema], mapping_set(schema, h or self.h), Catalog(self.spark, folder or self.sizes[-1]), method, **({"budget_s": self.budget_s} if "budget_s" in USES[method] else {}), **options)
             _sink(answer.df)
             took = time.perf_counter() - begun
             best = took if best is None else min(best, took)

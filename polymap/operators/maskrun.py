@@ -2,7 +2,8 @@
 
 Each row carries a bit for every rep whose own query it survives. A fragment is scanned once and filtered by
 the disjunction of the reps' predicates (which reaches the file scan); each selection then clears the bits of
-the reps whose predicate fails. Joins and products take the conjunction of the masks and drop rows without a
+the reps whose predicate fails. A fragment that several bundles of reps read is stored, after equal rows are merged
+if the answer is a set. Joins and products take the conjunction of the masks and drop rows without a
 bit. Equal answers are merged by the disjunction, which keeps set semantics inside each rep while it adds up
 over reps, and the probability is the mass of the bits that are set.
 """
@@ -20,8 +21,9 @@ from ..plans.algebra import Query
 from ..plans.rewrite import Fragment, Rep, SourceQuery, owner, rewrite
 from ..sources.catalog import Catalog
 from ..sources.model import TargetSchema
-from .answers import Answer, Stats
+from .answers import Answer, Stats, nothing
 from .compile import MASS, WIDE, column_of, components, links_of, needed_columns, predicate, scan
+from .shared import Shared
 
 BITS = 62  # of a long; more reps make further batches
 
@@ -85,12 +87,30 @@ def _probability(reps: dict[int, Rep]) -> Column:
     return F.aggregate(F.array(*terms), F.lit("0").cast(MASS), lambda a, x: (a + x).cast(MASS))
 
 
-def _batch(query: Query, schema: TargetSchema, reps: dict[int, Rep], catalog: Catalog, scope: str, cover_join: str) -> DataFrame | None:
+def _read_once(masks: dict[Fragment, DataFrame], queries: dict[int, SourceQuery], query: Query, shared: Shared) -> dict[Fragment, DataFrame]:
+    """Fragments that several bundles read, stored; below an aggregate only those that all reps select from.
+
+    (Without a selection the rows of a whole relation would be written; they are only worth it merged.)
+    """
+    bundles = _bundles(queries)
+    often = [f for f in masks if sum(f in queries[b[0]].fragments() for b in bundles) > 1]
+    merged = {}
+    for f in often:
+        names = [c for c in masks[f].columns if c != "mask"]
+        if not query.aggregate:
+            merged[f] = masks[f].groupBy(*names).agg(F.bit_or("mask").alias("mask")).where(F.col("mask").isNotNull())
+        elif all(any((s[0], owner(s[1])) == f for s in sq.selects) for sq in queries.values() if f in sq.fragments()):
+            merged[f] = masks[f]
+    return masks | dict(zip(merged, shared.store(list(merged.values())), strict=True))
+
+
+def _batch(query: Query, schema: TargetSchema, reps: dict[int, Rep], catalog: Catalog, scope: str, cover_join: str, shared: Shared) -> tuple[DataFrame, DataFrame] | None:
+    """(answer tuples with their mass, the mass of the reps that have one)."""
     queries = {k: sq for k, r in reps.items() if not (sq := rewrite(query, schema, r.mapping, scope)).open}
     if not queries:
         return None
     fragments = sorted({f for sq in queries.values() for f in sq.fragments()})
-    masks = {f: fragment_masks(catalog, f, queries) for f in fragments}
+    masks = _read_once({f: fragment_masks(catalog, f, queries) for f in fragments}, queries, query, shared)
     found = []
     for bundle in _bundles(queries):
         sq, bits = queries[bundle[0]], _bits(bundle)
@@ -101,9 +121,12 @@ def _batch(query: Query, schema: TargetSchema, reps: dict[int, Rep], catalog: Ca
         found.append(_aggregated(sq, bundle, frames, groups, links, reps) if sq.aggregate else _tuples(sq, frames, groups, links))
     rows = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), found)
     if query.aggregate:
-        return rows
+        known = sum((reps[k].probability for k in queries), Decimal(0))
+        return rows, catalog.spark.range(1).select(F.lit(str(known)).cast(MASS).alias("m"))
     names = [c for c in rows.columns if c != "mask"]
-    return rows.groupBy(*names).agg(F.bit_or("mask").alias("mask")).select(*names, _probability(reps).alias("mass"))
+    merged = rows.groupBy(*names).agg(F.bit_or("mask").alias("mask"))
+    some = rows.agg(F.coalesce(F.bit_or("mask"), F.lit(0).cast("long")).alias("mask")).select(_probability(reps).alias("m"))
+    return merged.select(*names, _probability(reps).alias("mass")), some
 
 
 def _tuples(sq: SourceQuery, frames, groups, links) -> DataFrame:
@@ -152,13 +175,17 @@ def _aggregated(sq: SourceQuery, bundle: list[int], frames, groups, links, reps:
     return reduce(DataFrame.crossJoin, rows).select(F.inline(pairs))
 
 
-def mask_answer(query: Query, schema: TargetSchema, reps: list[Rep], catalog: Catalog, scope: str = "alias", cover_join: str = "product") -> Answer:
-    batches = []
+def mask_answer(query: Query, schema: TargetSchema, reps: list[Rep], catalog: Catalog, scope: str = "alias", cover_join: str = "product", hold: str = "auto") -> Answer:
+    stats = Stats(reps=len(reps))
+    shared, batches = Shared(catalog, stats, hold), []
     for at in range(0, len(reps), BITS):
-        rows = _batch(query, schema, dict(enumerate(reps[at : at + BITS])), catalog, scope, cover_join)
+        rows = _batch(query, schema, dict(enumerate(reps[at : at + BITS])), catalog, scope, cover_join, shared)
         if rows is not None:
             batches.append(rows)
-    union = reduce(DataFrame.unionByName, batches)
+    stats.source_queries = len(batches)
+    if not batches:
+        return Answer(nothing(catalog.spark, query, schema), stats, [], Decimal(1))
+    union = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), [rows for rows, _ in batches])
     names = [c for c in union.columns if c != "mass"]
     answer = union.groupBy(*names).agg(F.sum("mass").cast(MASS).alias("probability"))
-    return Answer(answer, Stats(reps=len(reps), source_queries=len(batches)), [], Decimal(0))
+    return Answer(answer, stats, [], Decimal(0), shared=shared, some=[some for _, some in batches])

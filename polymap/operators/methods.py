@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 from decimal import Decimal
 from functools import reduce
 
@@ -12,30 +13,52 @@ from pyspark.sql import functions as F
 from ..plans.algebra import Query
 from ..plans.global_plan import search
 from ..plans.rewrite import Rep, SourceQuery, reps_of, rewrite
-from ..plans.trace import Trace, frames_of
+from ..plans.trace import Trace
 from ..sources.catalog import Catalog
 from ..sources.model import Mapping, TargetSchema
-from .answers import Answer, Stats, combine
+from .answers import Answer, Stats, combine, nothing, scans_in
 from .compile import MASS, evaluate as run_source
 from .maskrun import mask_answer
+from .shared import Shared
 from .topk import bounded
 
 METHODS = ("operator_sharing", "query_sharing", "per_mapping", "distinct_source", "global_plan", "best", "mask", "topk", "topk_exact")
 
+#: Options with their values, the default first; None: any value.
+OPTIONS: dict[str, tuple | None] = {
+    "strategy": ("sef", "snf", "random", "sef_cost"), "weight": ("reps", "members", "mass"), "how": ("trie", "hash"), "scope": ("alias", "all"),
+    "cover_join": ("product", "fk"), "unmatched": ("empty", "null"), "duplicates": ("merge", "keep"), "factor": (True, False), "null_answer": (False, True),
+    "probe": (True, False), "hold": ("auto", "memory", "never"), "submit": ("union", "sequential"), "inner": ("per_mapping", "global_plan", "operator_sharing"),
+    "ties": ("ordered", "any"), "visit": ("depth", "mass"), "refine": (False, True), "bounds": ("tight", "frozen"), "seed": None, "budget_s": None, "k": None, "batch": None,
+}
+DEFAULTS = {name: values[0] for name, values in OPTIONS.items() if values} | {"seed": 0, "budget_s": 60.0, "k": 10, "batch": None}
+_WHOLE = {"scope", "cover_join", "unmatched", "duplicates", "factor", "null_answer", "submit"}
+_TRACE = {"strategy", "weight", "seed", "how", "scope", "probe", "hold"}
+USES: dict[str, set[str]] = {
+    "operator_sharing": _TRACE | (_WHOLE - {"unmatched"}), "query_sharing": _WHOLE | {"how", "inner", "budget_s", "hold"}, "per_mapping": _WHOLE, "distinct_source": _WHOLE, "best": _WHOLE,
+    "global_plan": (_WHOLE - {"unmatched", "factor", "cover_join"}) | {"budget_s", "hold"}, "mask": {"how", "scope", "cover_join", "null_answer", "hold"},
+    "topk": _TRACE | {"k", "ties", "visit", "refine", "bounds", "batch"}, "topk_exact": _TRACE | {"k", "inner", "cover_join", "factor"},
+}
+
+
+def checked(method: str, options: dict) -> dict:
+    """All options with their values; what a method cannot honour is refused."""
+    if method not in METHODS:
+        raise ValueError(f"unknown method {method}")
+    for name, value in options.items():
+        if name not in OPTIONS:
+            raise ValueError(f"unknown option {name}")
+        if OPTIONS[name] is not None and value not in OPTIONS[name]:
+            raise ValueError(f"{name} is one of {OPTIONS[name]}, not {value!r}")
+        if name not in USES[method] and value != DEFAULTS[name]:
+            raise ValueError(f"{method} has no option {name}")
+    return DEFAULTS | options
+
 
 def singles(mappings: list[Mapping]) -> list[Rep]:
     return [Rep(k, m, (m.id,), m.probability) for k, m in enumerate(mappings)]
 
 
-def distinct_sources(query: Query, schema: TargetSchema, mappings: list[Mapping], scope: str = "alias") -> list[tuple[SourceQuery, Decimal]]:
-    """Rewrite for every mapping, and merge equal source queries."""
-    out: dict[SourceQuery, Decimal] = {}
-    for m in mappings:
-        sq = rewrite(query, schema, m, scope)
-        out[sq] = out.get(sq, Decimal(0)) + m.probability
-    return list(out.items())
-
-
 def operators_of(sq: SourceQuery) -> int:
     """Source operators of one query run by itself: selections, products and joins, projection, aggregate."""
     if sq.open:
@@ -43,60 +66,84 @@ def operators_of(sq: SourceQuery) -> int:
     return len(sq.selects) + len(sq.joins) + max(0, len(sq.covers) - 1) + bool(sq.outputs and not (sq.aggregate and len(sq.outputs) == 1)) + (sq.aggregate is not None)
 
 
-def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str = "operator_sharing", *, strategy: str = "sef", weight: str = "reps", how: str = "trie", scope: str = "alias", cover_join: str = "product", unmatched: str = "empty", duplicates: str = "merge", factor: bool = True, null_answer: bool = False, probe: bool = True, hold: str = "never", submit: str = "union", seed: int = 0, budget_s: float = 60.0, inner: str = "per_mapping", k: int = 10, ties: str = "ordered", visit: str = "depth", refine: bool = False) -> Answer:
-    """Answer a target query over uncertain mappings.
+def evaluate(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str = "operator_sharing", **options) -> Answer:
+    """Answer a target query over uncertain mappings; options as in OPTIONS, those that a method uses as in USES.
 
     The answer has the query's columns (or source columns, prefixed by alias and relation, if it projects
-    none) and `probability`. unmatched='empty': a mapping in which an attribute of the query has no partner
-    gives the null answer; 'null': it gives nulls for projected attributes and no tuple for a predicate.
+    none) and `probability`; bounded top-k has `upper` as well. unmatched='empty': a mapping in which an
+    attribute of the query has no partner gives the null answer; 'null': it gives nulls for projected
+    attributes and no tuple for a predicate.
     """
-    if method not in METHODS:
-        raise ValueError(f"unknown method {method}")
+    o = checked(method, options)
     begun = time.perf_counter()
-    options = {"cover_join": cover_join, "factor": factor}
-    if unmatched == "null":
-        return _with_nulls(query, schema, mappings, catalog, scope, options, duplicates)
-    stats, spark = Stats(), catalog.spark
-    if method in ("topk", "topk_exact"):
-        if method == "topk_exact":
-            whole = evaluate(query, schema, mappings, catalog, inner if inner in METHODS else "operator_sharing", strategy=strategy, weight=weight, how=how, scope=scope, probe=probe, **options)
-            return Answer(whole.ranked(k), whole.stats, whole.branches, whole.empty_mass)
-        reps = reps_of(query, schema, mappings, how, scope)
-        return bounded(Trace(query, schema, reps, catalog, strategy, weight, seed, scope, probe, hold), k, visit=visit, ties=ties, refine=refine, options=options)
+    whole = {"cover_join": o["cover_join"], "factor": o["factor"]}
+    answer = _evaluated(query, schema, mappings, catalog, method, o, whole)
+    answer.stats.plan_ms = 1000 * (time.perf_counter() - begun)
+    return _with_null_answer(answer) if o["null_answer"] else answer
+
+
+def _trace(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, o: dict) -> Trace:
+    return Trace(query, schema, reps_of(query, schema, mappings, o["how"], o["scope"]), catalog, o["strategy"], o["weight"], o["seed"], o["scope"], o["probe"], o["hold"])
+
+
+def _evaluated(query: Query, schema: TargetSchema, mappings: list[Mapping], catalog: Catalog, method: str, o: dict, whole: dict) -> Answer:
+    if o["unmatched"] == "null":
+        return _with_nulls(query, schema, _reps(query, schema, mappings, method, o), catalog, o["scope"], whole, o)
+    if method == "topk":
+        return bounded(_trace(query, schema, mappings, catalog, o), o["k"], o["visit"], o["ties"], o["refine"], o["bounds"], o["batch"])
+    if method == "topk_exact":
+        inner = {n: o[n] for n in USES[o["inner"]] & USES["topk_exact"] - {"inner", "k"}}
+        found = evaluate(query, schema, mappings, catalog, o["inner"], **inner)
+        return Answer(found.ranked(o["k"]), found.stats, found.branches, found.empty_mass, found.members, found.shared)
     if method == "mask":
-        reps = reps_of(query, schema, mappings, how, scope)
-        answer = mask_answer(query, schema, reps, catalog, scope, cover_join)
-        answer.stats.plan_ms = 1000 * (time.perf_counter() - begun)
-        return answer
+        return mask_answer(query, schema, reps_of(query, schema, mappings, o["how"], o["scope"]), catalog, o["scope"], o["cover_join"], o["hold"])
+    stats, shared = Stats(), None
     if method == "operator_sharing":
-        trace = Trace(query, schema, reps_of(query, schema, mappings, how, scope), catalog, strategy, weight, seed, scope, probe, hold)
-        branches = [(run_source(trace.source(s), catalog, frames_of(trace, s), **options), s.mass) for s in trace.leaves()]
-        stats = trace.stats
-        stats.source_queries = len(branches)
+        trace = _trace(query, schema, mappings, catalog, o)
+        leaves = trace.leaves()
+        stats, shared = trace.stats, trace.shared
+        if o["factor"] and o["cover_join"] == "product":
+            found = trace.answers(leaves)
+        else:  # the joins inside covers are not operators of the query: each leaf is one whole source query
+            found = [(k, run_source(trace.source(s), catalog, **whole), s.mass) for k, s in enumerate(leaves)]
+        branches, members = [(df, p) for _, df, p in found], [tuple(sorted(m for r in leaves[k].reps for m in r.members)) for k, _, _ in found]
     else:
-        if method == "best":
-            weighed = [(rewrite(query, schema, mappings[0], scope), mappings[0].probability)]
-        elif method in ("distinct_source", "global_plan"):
-            weighed = distinct_sources(query, schema, mappings, scope)
-        else:
-            reps = singles(mappings) if method == "per_mapping" else reps_of(query, schema, mappings, how, scope)
-            stats.reps = len(reps)
-            weighed = [(rewrite(query, schema, r.mapping, scope), r.probability) for r in reps]
-        if method == "global_plan" or method == "query_sharing" and inner == "global_plan":
-            plan = search([sq for sq, _ in weighed if not sq.open], budget_s)
+        weighed = _weighed(query, schema, mappings, method, o)
+        stats.reps = len(weighed)
+        ready = [(sq, p, ids) for sq, p, ids in weighed if not sq.open]
+        members = [ids for _, _, ids in ready]
+        if method == "global_plan" or method == "query_sharing" and o["inner"] == "global_plan":
+            plan = search([sq for sq, _, _ in ready], o["budget_s"])
             stats.source_ops = plan.operators
-            branches = [(run_source(sq, catalog, plan.frames(catalog, sq), **options), p) for sq, p in weighed if not sq.open]
+            shared = Shared(catalog, stats, o["hold"])
+            found = plan.answers(shared, [(sq, p) for sq, p, _ in ready])
+            branches, members = [(df, p) for _, df, p in found], [members[k] for k, _, _ in found]
         else:
-            stats.source_ops = sum(operators_of(sq) for sq, _ in weighed)
-            branches = [(run_source(sq, catalog, **options), p) for sq, p in weighed if not sq.open]
-        stats.source_queries = len(branches)
-    stats.plan_ms = 1000 * (time.perf_counter() - begun)
-    if submit == "sequential":
+            stats.source_ops = sum(operators_of(sq) for sq, _, _ in weighed)
+            branches = [(run_source(sq, catalog, **whole), p) for sq, p, _ in ready]
+    stats.source_queries = len(branches)
+    if o["submit"] == "sequential":
+        stats.scans += sum(scans_in(df) for df, _ in branches)
         branches = [(_stored(df), p) for df, p in branches]
     known = sum((p for _, p in branches), Decimal(0))
-    frame = combine(branches, duplicates) if branches else _nothing(spark, query, schema)
-    answer = Answer(frame, stats, branches, 1 - known)
-    return _with_null_answer(answer) if null_answer else answer
+    frame = combine(branches, o["duplicates"]) if branches else nothing(catalog.spark, query, schema)
+    return Answer(frame, stats, branches, 1 - known, members, shared)
+
+
+def _reps(query: Query, schema: TargetSchema, mappings: list[Mapping], method: str, o: dict) -> list[Rep]:
+    if method == "best":
+        return singles(mappings[:1])
+    return reps_of(query, schema, mappings, o["how"], o["scope"]) if method == "query_sharing" else singles(mappings)
+
+
+def _weighed(query: Query, schema: TargetSchema, mappings: list[Mapping], method: str, o: dict) -> list[tuple[SourceQuery, Decimal, tuple[int, ...]]]:
+    """The source queries that a method runs, each with its mass and its mappings."""
+    if method in ("distinct_source", "global_plan"):
+        out: dict[SourceQuery, list[Mapping]] = {}
+        for m in mappings:
+            out.setdefault(rewrite(query, schema, m, o["scope"]), []).append(m)
+        return [(sq, sum((m.probability for m in ms), Decimal(0)), tuple(m.id for m in ms)) for sq, ms in out.items()]
+    return [(rewrite(query, schema, r.mapping, o["scope"]), r.probability, r.members) for r in _reps(query, schema, mappings, method, o)]
 
 
 def _stored(frame: DataFrame) -> DataFrame:
@@ -106,11 +153,6 @@ def _stored(frame: DataFrame) -> DataFrame:
     return durable(frame)
 
 
-def _nothing(spark, query: Query, schema: TargetSchema) -> DataFrame:
-    columns = ", ".join(f"`{a.split('.')[1]}` {schema.type_of(a)}" for _, a in query.projection or ()) or "value bigint"
-    return spark.createDataFrame([], f"{columns}, probability {MASS}")
-
-
 def _with_null_answer(answer: Answer) -> Answer:
     """Add the row that stands for no answer, with its mass, and a flag to tell it from a tuple of nulls."""
     rest = answer.null_mass().where(F.col("null_mass") > 0).select(*(F.lit(None).cast(answer.df.schema[c].dataType).alias(c) for c in answer.columns()), F.col("null_mass").cast(MASS).alias("probability"), F.lit(True).alias("is_null_answer"))
@@ -118,26 +160,27 @@ def _with_null_answer(answer: Answer) -> Answer:
     return answer
 
 
-def _with_nulls(query: Query, schema: TargetSchema, mappings, catalog: Catalog, scope: str, options: dict, duplicates: str) -> Answer:
+def _with_nulls(query: Query, schema: TargetSchema, reps: list[Rep], catalog: Catalog, scope: str, whole: dict, o: dict) -> Answer:
     """Each rep runs without the projected attributes that have no partner; these are null in its tuples."""
-    from dataclasses import replace
-
-    branches = []
-    for rep in reps_of(query, schema, mappings, scope=scope):
+    branches, members = [], []
+    for rep in reps:
         read = {a for x in [*((s.attribute,) for s in query.selects), *((j.left_attribute, j.right_attribute) for j in query.joins)] for a in x}
         missing = [c for c in query.projection or () if c[1] not in rep.mapping.partner]
         if any(a not in rep.mapping.partner for a in read) or query.aggregate and query.aggregate.column and query.aggregate.column[1] not in rep.mapping.partner:
             continue
         kept = tuple(c for c in query.projection or () if c not in missing)
         sq = rewrite(replace(query, projection=kept) if missing else query, schema, rep.mapping, scope)
-        frame = run_source(sq, catalog, **options)
+        frame = run_source(sq, catalog, **whole)
         for _, a in missing:
             frame = frame.withColumn(a.split(".")[1], F.lit(None).cast(schema.type_of(a)))
         names = [a.split(".")[1] for _, a in query.projection] if missing else frame.columns
         branches.append((frame.select(*names), rep.probability))
+        members.append(rep.members)
+    if o["submit"] == "sequential":
+        branches = [(_stored(df), p) for df, p in branches]
     known = sum((p for _, p in branches), Decimal(0))
-    frame = combine(branches, duplicates) if branches else _nothing(catalog.spark, query, schema)
-    return Answer(frame, Stats(reps=len(branches)), branches, 1 - known)
+    frame = combine(branches, o["duplicates"]) if branches else nothing(catalog.spark, query, schema)
+    return Answer(frame, Stats(reps=len(reps), source_queries=len(branches)), branches, 1 - known, members)
 
 
 def set_operation(kind: str, parts: list[Query], schema: TargetSchema, mappings: list[Mapping], catalog: Catalog) -> Answer:

@@ -81,6 +81,34 @@ def mapping_sql(query: Query, schema: TargetSchema, mapping: Mapping) -> str | N
     return f"SELECT DISTINCT {columns} {text}"
 
 
+#: The columns of the source relations.
+COLUMNS = {
+    "region": "r_regionkey r_name", "nation": "n_nationkey n_name n_regionkey", "customer": "c_custkey c_name c_nationkey c_acctbal c_mktsegment", "supplier": "s_suppkey s_name s_nationkey s_acctbal",
+    "part": "p_partkey p_name p_brand p_type p_size p_retailprice", "orders": "o_orderkey o_custkey o_orderstatus o_totalprice o_orderdate o_orderpriority",
+    "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate", "events": "event_id ts user_id event_type value props",
+}
+
+
+def source_sql(query: Query, schema: TargetSchema, mappings: list[Mapping]) -> str:
+    """Source tuples: all columns of the relations that cover the aliases, null where another mapping has others."""
+    parts, every = [], {}
+    for m in mappings:
+        tables, tests = {}, []
+        named = query.attributes()
+        if any(a not in m.partner for x in named.values() for a in x):
+            continue
+        for alias, _ in query.aliases:
+            for a in named[alias]:
+                tables[alias, m.partner[a].split(".")[0]] = None
+        at = lambda alias, a: f"{alias}_{m.partner[a]}"  # noqa: B023, E731
+        tests = [_test(at(s.alias, s.attribute), s.op, s.value) for s in query.selects] + [f"{at(j.left, j.left_attribute)} = {at(j.right, j.right_attribute)}" for j in query.joins]
+        columns = {f"{alias.lower()}__{t}__{c}": f"{alias}_{t}.{c}" for alias, t in tables for c in COLUMNS[t].split()}
+        every |= dict.fromkeys(columns)
+        parts.append(f"SELECT DISTINCT {', '.join(f'{x} AS {n}' for n, x in columns.items())}, CAST('{m.probability}' AS DECIMAL(20,10)) AS p FROM {', '.join(f'{t} AS {alias}_{t}' for alias, t in tables)} WHERE {' AND '.join(tests)}")
+    names = ", ".join(every)
+    return f"SELECT {names}, round(CAST(sum(p) AS DOUBLE), 9) AS probability FROM ({' UNION ALL BY NAME '.join(f'({x})' for x in parts)}) GROUP BY {names}"
+
+
 def answer_sql(query: Query, schema: TargetSchema, mappings: list[Mapping], value_type: str | None = None) -> str:
     """Sum over all mappings of the mass of each distinct tuple."""
     parts = []

@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
+from decimal import Decimal
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import side_queries
 from .functions.metrics import loss, mean_overlap, operator_groups
+from .operators.answers import shuffles_in
 from .operators.methods import evaluate
 from .plans import oracle
 from .plans.algebra import Query, target
@@ -36,7 +39,7 @@ def _finish(df: DataFrame, query: Query) -> DataFrame:
 def _workload(name: str, method: str, h: int, **options) -> Run:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         make, schema = WORKLOADS[name]
-        return _finish(evaluate(make(), SCHEMAS[schema], mapping_set(schema, h), Catalog(spark, sf_dir), method, **options).rounded(), make())
+        return _finish(evaluate(make(), SCHEMAS[schema], mapping_set(schema, h), Catalog(spark, sf_dir), method, **options).rounded().drop("upper"), make())
 
     return run
 
@@ -85,10 +88,10 @@ def _overlap(schema: str, h: int) -> Run:
     return lambda spark, sf_dir: mean_overlap(pairs_frame(spark, mapping_set(schema, h))).select(F.round("mean_overlap", 9).alias("mean_overlap"))
 
 
-def _null_mass(name: str) -> Run:
+def _null_mass(name: str, method: str = "query_sharing") -> Run:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         make, schema = WORKLOADS[name]
-        return evaluate(make(), SCHEMAS[schema], mapping_set(schema, H), Catalog(spark, sf_dir), "query_sharing").null_mass().select(F.round("null_mass", 9).alias("null_mass"))
+        return evaluate(make(), SCHEMAS[schema], mapping_set(schema, H), Catalog(spark, sf_dir), method).null_mass().select(F.round("null_mass", 9).alias("null_mass"))
 
     return run
 
@@ -158,10 +161,76 @@ def ranked_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _answer(spark, sf_dir, "w7").numbered().select("item_num", "deliver_to", F.col("dense_rank").cast("int"), F.col("rank").cast("long"), F.round(F.col("probability").cast("double"), 9).alias("probability"))
 
 
-def stream_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .streaming.windows import replayed
+def topk_bounds(name: str, k: int, **options) -> Run:
+    """The k winners of a walk that stops early, and whether the exact probability lies in the bounds of each."""
 
-    return replayed(spark, sf_dir)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        make, schema = WORKLOADS[name]
+        found = evaluate(make(), SCHEMAS[schema], mapping_set(schema, H), Catalog(spark, sf_dir), "topk", k=k, **options).df
+        whole = _answer(spark, sf_dir, name, "query_sharing").df.withColumnRenamed("probability", "exact")
+        names = [c for c in found.columns if c not in ("probability", "upper")]
+        both = found.join(whole, [found[c].eqNullSafe(whole[c]) for c in names], "left")
+        within = (F.col("probability") <= F.col("exact")) & (F.col("exact") <= F.col("upper"))
+        return both.select(*(found[c] for c in names), F.coalesce(within, F.lit(False)).alias("within"))
+
+    return run
+
+
+def topk_visits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Leaves and mass that the walk visits for k from 1 to 20."""
+    rows = []
+    for name in ("w4", "w7", "w10"):
+        make, schema = WORKLOADS[name]
+        for k in (1, 2, 5, 10, 20):
+            answer = evaluate(make(), SCHEMAS[schema], mapping_set(schema, H), Catalog(spark, sf_dir), "topk", k=k, visit="mass", ties="any", batch=1)
+            rows.append((name, k, answer.stats.leaves, float(answer.stats.log[-1][1])))
+    return spark.createDataFrame(rows, "workload string, k int, leaves int, mass double")
+
+
+def scans_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Reads of relations, stored results and exchanges of the final plan, by workload and method."""
+    rows = []
+    for name in ("w1", "w4", "w7", "w9"):
+        for method in ("query_sharing", "operator_sharing", "global_plan", "mask"):
+            make, schema = WORKLOADS[name]
+            options = {"budget_s": 2.0} if method == "global_plan" else {}
+            answer = evaluate(make(), SCHEMAS[schema], mapping_set(schema, H), Catalog(spark, sf_dir), method, **options)
+            rows.append((name, method, answer.scans(), answer.stats.stored, shuffles_in(answer.df)))
+    return spark.createDataFrame(rows, "workload string, method string, scans int, stored int, exchanges int")
+
+
+def lineage_w7(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = _answer(spark, sf_dir, "w7").lineage()
+    return found.select("item_num", "deliver_to", F.array_join(F.col("mapping_ids").cast("array<string>"), ",").alias("mapping_ids"))
+
+
+def _lineage_sql() -> str:
+    make, schema = WORKLOADS["w7"]
+    parts = [f"SELECT *, {m.id} AS id FROM ({text})" for m in mapping_set(schema, H) if (text := oracle.mapping_sql(make(), SCHEMAS[schema], m))]
+    return f"SELECT item_num, deliver_to, string_agg(CAST(id AS VARCHAR), ',' ORDER BY id) AS mapping_ids FROM ({' UNION ALL '.join(parts)}) GROUP BY item_num, deliver_to"
+
+
+def _other_masses(schema: str) -> dict[int, Decimal]:
+    """Other probabilities of the same mappings: by rank, the first the heaviest."""
+    ms = mapping_set(schema, H)
+    shares = {m.id: (Decimal(2 * (len(ms) - k)) / Decimal(len(ms) * (len(ms) + 1))).quantize(Decimal("0.0000000001")) for k, m in enumerate(ms)}
+    shares[ms[-1].id] += 1 - sum(shares.values())
+    return shares
+
+
+def reweighted_w9(spark: SparkSession, sf_dir: str) -> DataFrame:
+    make, schema = WORKLOADS["w9"]
+    return _finish(_answer(spark, sf_dir, "w9").reweight(_other_masses(schema)).rounded(), make())
+
+
+def _reweighted_sql() -> str:
+    make, schema = WORKLOADS["w9"]
+    masses = _other_masses(schema)
+    return oracle.answer_sql(make(), SCHEMAS[schema], [replace(m, probability=masses[m.id]) for m in mapping_set(schema, H)], "DOUBLE")
+
+
+def certain_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _answer(spark, sf_dir, "w6", "query_sharing").certain().drop("probability")
 
 
 def registered() -> tuple[dict[str, Run], dict[str, str]]:
@@ -177,9 +246,10 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
         for method in ("operator_sharing", "query_sharing", "mask"):
             add(f"{w}_{method}", _workload(w, method, H), _oracle(w, H))
         add(f"groups_{w}", _groups(w), _groups_sql(w))
-    for w in ("w1", "w5", "w7", "w10"):
-        for method in ("per_mapping", "distinct_source", "global_plan"):
-            add(f"{w}_{method}", _workload(w, method, H, budget_s=2.0, submit="sequential" if method == "per_mapping" else "union"), _oracle(w, H))
+    for w in WORKLOADS:
+        add(f"{w}_per_mapping", _workload(w, "per_mapping", H, submit="sequential"), _oracle(w, H))
+        add(f"{w}_distinct_source", _workload(w, "distinct_source", H), _oracle(w, H))
+        add(f"{w}_global_plan", _workload(w, "global_plan", H, budget_s=2.0), _oracle(w, H))
         make, schema = WORKLOADS[w]
         add(f"{w}_best", _workload(w, "best", H), oracle.answer_sql(make(), SCHEMAS[schema], mapping_set(schema, H)[:1], _value_type(make())))
     for strategy in ("snf", "random", "sef_cost"):
@@ -190,6 +260,24 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
         text = f"SELECT * FROM ({_oracle(w, H)}) ORDER BY probability DESC, {', '.join(f'{n} NULLS FIRST' for n in names)} LIMIT 5"
         add(f"topk_exact_{w}", _workload(w, "topk_exact", H, k=5, inner="operator_sharing"), text)
         add(f"topk_{w}", _workload(w, "topk", H, k=5, refine=True), text)
+        for k, options in ((1, {}), (5, {}), (5, {"bounds": "frozen", "batch": 1}), (10, {"visit": "mass"})):
+            winners = f"SELECT {', '.join(names)}, true AS within FROM (SELECT * FROM ({_oracle(w, H)}) ORDER BY probability DESC, {', '.join(f'{n} NULLS FIRST' for n in names)} LIMIT {k})"
+            add(f"topk_bounds_{w}_{k}{'_frozen' if 'bounds' in options else '_mass' if 'visit' in options else ''}", topk_bounds(w, k, **options), winners)
+    add("topk_visits", topk_visits)
+    add("scans_by_method", scans_by_method)
+    add("lineage_w7", lineage_w7, _lineage_sql())
+    add("reweighted_w9", reweighted_w9, _reweighted_sql())
+    make, _ = WORKLOADS["w6"]
+    add("certain_answers_w6", certain_answers, f"SELECT {', '.join(t.split('.')[1] for _, t in make().projection)} FROM ({_oracle('w6', H)}) WHERE probability = 1")
+    for w in ("w1", "w2", "w4", "w7"):  # how many source tuples there are, where the tuples themselves are a product
+        make, schema = WORKLOADS[w]
+        whole = replace(make(), projection=None).count()
+        add(f"{w}_count", _simple(whole, schema, H, "operator_sharing"), oracle.answer_sql(whole, SCHEMAS[schema], mapping_set(schema, H), "BIGINT"))
+    for w in ("w3", "w6", "w8"):
+        make, schema = WORKLOADS[w]
+        whole = replace(make(), projection=None)
+        for method in ("query_sharing", "operator_sharing", "mask"):
+            add(f"{w}_source_{method}", _simple(whole, schema, H, method), oracle.source_sql(whole, SCHEMAS[schema], mapping_set(schema, H)))
     for n in (1, 3, 5):
         add(f"selections_{n}", _simple(selections(n), "A", H, "operator_sharing"), oracle.answer_sql(selections(n), SCHEMAS["A"], mapping_set("A", H)))
     for n in (1, 2, 3):
@@ -201,6 +289,7 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
         add(f"overlap_{schema.lower()}", _overlap(schema, H), _overlap_sql(schema, H))
     for w in ("w1", "w6", "w7"):
         add(f"null_mass_{w}", _null_mass(w), _null_mass_sql(w))
+        add(f"null_mass_mask_{w}", _null_mass(w, "mask"), _null_mass_sql(w))
     add("entropy_by_operator", entropy_by_operator, _entropy_sql())
     add("source_ops_by_strategy", source_ops_by_strategy)
     add("expected_count_w5", expected_count, f"SELECT round(sum(value * probability), 3) AS expected, round(sum(value * value * probability) - sum(value * probability) * sum(value * probability), 3) AS variance FROM ({_oracle('w5', H)})")

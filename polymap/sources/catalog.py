@@ -13,6 +13,7 @@ class Catalog:
 
     def __init__(self, spark: SparkSession, folder: str | None = None, frames: dict[str, DataFrame] | None = None):
         self.spark, self.folder, self.frames = spark, folder, dict(frames or {})
+        self.filled: set[str] = set()  # relations that were seen to have a row
 
     def frame(self, relation: str) -> DataFrame:
         if relation not in self.frames:
@@ -25,3 +26,9 @@ class Catalog:
     def bytes_of(self, relation: str) -> int:
         """The optimiser's estimate of a relation's size; no job runs."""
         return int(str(self.frame(relation)._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+    def known_rows(self, relation: str) -> bool:
+        return relation in self.filled
+
+    def note_rows(self, relation: str) -> None:
+        self.filled.add(relation)

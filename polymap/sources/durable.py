@@ -8,8 +8,10 @@ from pyspark.sql import DataFrame
 
 
 def durable(df: DataFrame) -> DataFrame:
-    """An eager checkpoint in spark.checkpoint.dir; a folder is made here only where that is unset."""
+    """An eager checkpoint in spark.checkpoint.dir. Only a local master gets a folder of its own where that is unset."""
     spark = df.sparkSession
     if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext.getCheckpointDir():
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="polymap-checkpoint-"))
     return df.checkpoint(eager=True)
