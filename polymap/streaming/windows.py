@@ -39,6 +39,8 @@ def weighed(windows: DataFrame, masses: dict[int, str] | None = None) -> DataFra
 
 def replayed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Run the stream over the events file to its end, and weigh the windows that it kept."""
+    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
     folder = tempfile.mkdtemp() if not spark.conf.get("spark.checkpoint.dir", None) else spark.conf.get("spark.checkpoint.dir").rstrip("/")
     run = f"{folder}/stream-{uuid.uuid4().hex}"
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
