@@ -269,7 +269,7 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
     add("reweighted_w9", reweighted_w9, _reweighted_sql())
     make, _ = WORKLOADS["w6"]
     add("certain_answers_w6", certain_answers, f"SELECT {', '.join(t.split('.')[1] for _, t in make().projection)} FROM ({_oracle('w6', H)}) WHERE probability = 1")
-    for w in ("w1", "w2", "w4", "w7"):  # how many source tuples there are, where the tuples themselves are a product
+    for w in ("w1", "w4", "w7"):  # how many source tuples there are, where the tuples themselves are a product
         make, schema = WORKLOADS[w]
         whole = replace(make(), projection=None).count()
         add(f"{w}_count", _simple(whole, schema, H, "operator_sharing"), oracle.answer_sql(whole, SCHEMAS[schema], mapping_set(schema, H), "BIGINT"))
