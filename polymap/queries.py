@@ -9,7 +9,7 @@ from decimal import Decimal
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import side_queries
+from . import side_queries, world_queries
 from .functions.metrics import loss, mean_overlap, operator_groups
 from .operators.answers import shuffles_in
 from .operators.methods import evaluate
@@ -296,5 +296,6 @@ def registered() -> tuple[dict[str, Run], dict[str, str]]:
     add("loss_of_best_w7", loss_of_best, _loss_sql())
     add("ranked_answers_w7", ranked_answers, f"SELECT item_num, deliver_to, CAST(dense_rank() OVER (ORDER BY probability DESC) AS INTEGER) AS dense_rank, rank() OVER (ORDER BY probability DESC) AS rank, probability FROM ({_oracle('w7', H)})")
     add("threshold_w7", lambda spark, sf_dir: evaluate(WORKLOADS["w7"][0](), SCHEMAS["B"], mapping_set("B", H), Catalog(spark, sf_dir), "mask").df.where("probability >= 0.2").select("item_num", "deliver_to", F.round(F.col("probability").cast("double"), 9).alias("probability")), f"SELECT * FROM ({_oracle('w7', H)}) WHERE probability >= 0.2")
-    more = side_queries.registered()
-    return queries | more[0], sql | more[1]
+    for more in (side_queries.registered(), world_queries.registered()):
+        queries, sql = queries | more[0], sql | more[1]
+    return queries, sql

@@ -78,6 +78,11 @@ Article.origin: documents.source 80, pages.url 70, conversations.role 40
 Article.size: documents.n_chars 85
 Article.grade: labels.quality 80, labels.toxic 55
 """
+T_E = """
+Event.user_no: events.user_id 92, events.event_id 60
+Event.kind: events.event_type 90, events.props 45
+Event.amount: events.value 80
+"""
 
 
 def parse(name: str, text: str) -> TargetSchema:
@@ -88,7 +93,7 @@ def parse(name: str, text: str) -> TargetSchema:
     return TargetSchema(name, out)
 
 
-SCHEMAS = {name: parse(name, text) for name, text in (("A", T_A), ("B", T_B), ("C", T_C), ("D", T_D))}
+SCHEMAS = {name: parse(name, text) for name, text in (("A", T_A), ("B", T_B), ("C", T_C), ("D", T_D), ("E", T_E))}
 
 
 @cache

@@ -114,14 +114,13 @@ def test_groups_of_the_worked_example(spark):
 
 def test_global_plan_has_the_fewest_operators():
     from polymap.experiments import counted
-    from polymap.operators.methods import distinct_sources
     from polymap.plans.global_plan import search
-    from polymap.plans.rewrite import reps_of
+    from polymap.plans.rewrite import reps_of, rewrite
     from polymap.plans.workloads import WORKLOADS
     from polymap.sources.schemas import mapping_set
 
     for make, name in WORKLOADS.values():
         mappings = mapping_set(name, 100)
-        sources = [sq for sq, _ in distinct_sources(make(), SCHEMAS[name], mappings) if not sq.open]
+        sources = [sq for sq in {rewrite(make(), SCHEMAS[name], m): None for m in mappings} if not sq.open]
         reps = reps_of(make(), SCHEMAS[name], mappings)
         assert search(sources, 1.0).operators <= counted(make(), SCHEMAS[name], reps, "sef") <= counted(make(), SCHEMAS[name], reps, "random", 5) + 1
