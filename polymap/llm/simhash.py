@@ -212,7 +212,8 @@ def components(edges: DataFrame) -> DataFrame:
     Minimum labels over the edges, then two pointer jumps, until nothing changes. Labels are cut from their
     lineage in each round by a checkpoint.
     """
-    both = durable(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))))
+    ways = F.explode(F.array(F.struct("a", "b"), F.struct(F.col("b").alias("a"), F.col("a").alias("b"))))
+    both = durable(edges.select(ways.alias("way")).select("way.a", "way.b"))
     labels = durable(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("label")).withColumnRenamed("a", "node"))
     while True:
         around = both.join(labels, both["b"] == labels["node"]).groupBy("a").agg(F.min("label").alias("seen")).withColumnRenamed("a", "node")

@@ -4,6 +4,9 @@ import random
 
 import corpus_pipeline
 
+from polymap.llm import neardup
+from polymap.llm.simhash import components
+
 SCHEMA = "doc_id long, text string"
 
 
@@ -51,3 +54,34 @@ def test_near_dedup_links_at_similarity_of_0_8(spark):
     got = sorted(r["doc_id"] for r in corpus_pipeline.near_dedup(spark, spark.createDataFrame(rows, SCHEMA).repartition(3), "").collect())
     assert got == want
     assert corpus_pipeline.near_dedup(spark, spark.createDataFrame([], SCHEMA), "").count() == 0
+
+
+def test_a_key_in_several_blocks_loses_no_link(spark):
+    draw = random.Random(5)
+    words = [f"w{i}" for i in range(500)]
+    rows = []
+    for group in range(8):  # 12 copies each, of one key: none is like those of another group
+        text = [draw.choice(words) for _ in range(120)]
+        for _ in range(12):
+            edited = list(text)
+            for at in draw.sample(range(120), draw.choice([0, 1, 2, 3])):
+                edited[at] = "new" + str(draw.random())
+            rows.append((len(rows), " ".join(edited)))
+    _, linked = brute(rows)
+    held = spark.createDataFrame([(7, i, i, len(t)) for i, t in rows], "key long, node long, label long, bytes int")
+    texts = spark.createDataFrame(rows, "node long, text string")
+    want = {r["node"]: r["label"] for r in components(spark.createDataFrame(linked, "a long, b long")).collect()}
+    for most, size in ((1000, 1 << 20), (10, 1 << 20), (1000, 9000)):
+        blocks = neardup.in_blocks(held, most, size)
+        biggest = blocks.groupBy("key", "one", "two").count().agg({"count": "max"}).first()[0]
+        assert biggest == 96 if most == 1000 and size > 9000 else biggest < 96
+        found = neardup.across(held, texts, 5, 0.8, most, size)
+        assert {(r["a"], r["b"]) for r in found.collect()} <= {tuple(sorted(p)) for p in linked}
+        assert {r["node"]: r["label"] for r in components(found).collect()} == want
+
+
+def test_links_added_to_components(spark):
+    labels = spark.createDataFrame([(1, 1), (2, 1), (5, 5), (6, 5), (8, 8), (9, 8)], "node long, label long")
+    more = spark.createDataFrame([(2, 6), (6, 2), (3, 4), (9, 10), (8, 9)], "a long, b long")
+    got = {r["node"]: r["label"] for r in neardup.lifted(labels, more).collect()}
+    assert got == {1: 1, 2: 1, 5: 1, 6: 1, 8: 8, 9: 8, 10: 8, 3: 3, 4: 3}
