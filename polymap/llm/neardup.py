@@ -1,9 +1,11 @@
 """Near-duplicates by the exact Jaccard similarity of word shingles.
 
-Candidates share a band of min-hashes: with 25 bands of 4, a pair at a similarity of 0.8 shares none with a
-probability of (1 - 0.8 ** 4) ** 25, about two in a million, and more similar pairs less often. Each candidate
-is then tested on its shingle sets, so nothing below the threshold is linked. (Fingerprints of 64 bits would
-need 16 to 18 differing bits for this; the ring's segments are then under four bits wide and part no pairs.)
+Candidates come from two sides. Fingerprints of the shingles (64 bits) are brought together by the ring of
+their segments, at RING_BITS differing bits. Pairs near 0.8 differ in 16 to 18 bits, where the ring's segments
+are under four bits wide and part no pairs; so what is beyond the ring is found by bands of min-hashes: with
+25 bands of 4, a pair at a similarity of 0.8 shares none with a probability of (1 - 0.8 ** 4) ** 25, about two
+in a million, and more similar pairs less often. Each candidate of either side is then tested on its shingle
+sets, so nothing below the threshold is linked.
 
 Equal texts are one node. In a band's key the nodes are first tested against the smallest and the greatest
 node only. Of a key that this leaves in several components, each node is tested with those of other components,
@@ -26,9 +28,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import ASCII_SPACE, durable, map_arrow, numbered_words, small_side, spread_join
-from .simhash import components
+from .simhash import _signed, components, edges_of, fingerprint
 
 BANDS, IN_BAND = 25, 4
+RING_BITS = 4
 U64 = np.uint64
 ODD = U64(0x9E3779B97F4A7C15)
 DRAW = np.random.default_rng(42)
@@ -203,19 +206,31 @@ def lifted(labels: DataFrame, more: DataFrame) -> DataFrame:
     return known.select("node", F.coalesce("up", "label").alias("label")).union(up.join(labels, "node", "left_anti").select("node", "label"))
 
 
+def ringed(nodes: DataFrame, bits: int = RING_BITS) -> DataFrame:
+    """Candidates (a, b) among nodes (node, fp): those of one fingerprint with its first, and the first ones along the ring's edges."""
+    firsts = durable(nodes.groupBy("fp").agg(F.min("node").alias("first")))
+    same = spread_join(nodes.select("node", "fp"), firsts, ["fp"], by=["node"]).where("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    edges = edges_of(firsts.select("fp"), bits).withColumnsRenamed({"a": "fp_a", "b": "fp_b"})
+    of_a, of_b = (firsts.select(F.col("fp").alias(f"fp_{c}"), F.col("first").alias(c)) for c in "ab")
+    near = edges.join(of_a, "fp_a").join(of_b, "fp_b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    return durable(same.union(near).distinct())
+
+
 def links(docs: DataFrame, shingle: int, least: float) -> tuple[DataFrame, DataFrame]:
     """(node, doc_id) of all rows, and (node, label) of the nodes that are similar to another."""
     marked = docs.select("doc_id", node(F.col("text")).alias("node"), "text")
     rows = durable(marked.select("doc_id", "node"))
-    made = map_arrow(marked, ["node", "text"], lambda batch: [batch.column("node"), bands(batch.column("text"), shingle)], "node long, bands array<long>")
+    prints = lambda texts: [_signed(fingerprint(t.as_py(), shingle)) for t in texts]
+    made = map_arrow(marked, ["node", "text"], lambda batch: [batch.column("node"), bands(batch.column("text"), shingle), prints(batch.column("text"))], "node long, bands array<long>, fp long")
     nodes = durable(made.dropDuplicates(["node"]))
     keyed = nodes.select("node", F.explode("bands").alias("key"))
     ends = keyed.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
     members = durable(keyed.join(ends, "key"))
-    needed = durable(members.select(F.col("node").alias("needed")).distinct())
+    ring = ringed(nodes.where("node <> 0").select("node", "fp"))
+    needed = durable(members.select(F.col("node").alias("needed")).union(ring.select(F.explode(F.array("a", "b")))).distinct())
     texts = durable(marked.join(small_side(needed), F.col("node") == F.col("needed"), "left_semi").groupBy("node").agg(F.first("text").alias("text")))
     hubs = members.select(F.explode(F.array("low", "high")).alias("hub"), "node").where("hub <> node")
-    tested = durable(hubs.select(F.least("hub", "node").alias("a"), F.greatest("hub", "node").alias("b")).distinct())
+    tested = durable(hubs.select(F.least("hub", "node").alias("a"), F.greatest("hub", "node").alias("b")).union(ring.select("a", "b")).distinct())
     edges = durable(similar(tested, texts, shingle, least))
     labels = components(edges)
     named = members.select("key", "node").join(labels, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"))

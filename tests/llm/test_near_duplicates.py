@@ -85,3 +85,11 @@ def test_links_added_to_components(spark):
     more = spark.createDataFrame([(2, 6), (6, 2), (3, 4), (9, 10), (8, 9)], "a long, b long")
     got = {r["node"]: r["label"] for r in neardup.lifted(labels, more).collect()}
     assert got == {1: 1, 2: 1, 5: 1, 6: 1, 8: 8, 9: 8, 10: 8, 3: 3, 4: 3}
+
+
+def test_the_ring_gives_candidates_of_its_own(spark):
+    nodes = spark.createDataFrame([(1, 0x0F0F), (2, 0x0F0F), (3, 0x0F0F ^ 0b11110000), (4, -1), (5, 0x7FFFFFFF)], "node long, fp long")
+    assert sorted(map(tuple, neardup.ringed(nodes).collect())) == [(1, 2), (1, 3)]
+    words = [f"w{k}" for k in range(400)]
+    docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join([*words, "end"])), (3, "some other text of six words")], "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in neardup.keep_one(docs).collect()) == [1, 3]
